@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, hamming_topk, quality, secrets, simhash, toxicity
+from . import conflict_packing, decontam, hamming_topk, quality, secrets, simhash, token_packing, toxicity
 from .common import LOWER, UPPER, held_out, table
 
 
@@ -71,6 +71,15 @@ def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op3_token_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_packing.digest(token_packing.pack(table(spark, sf_dir, "documents")))
+
+
+def op6_conflict_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    packed = conflict_packing.pack(conflict_packing.items_of(table(spark, sf_dir, "documents")))
+    return packed.withColumnRenamed("id", "doc_id")
+
+
 def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(secrets.find_secrets(table(spark, sf_dir, "documents")))
 
@@ -100,7 +109,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_simhash": op1_simhash,
         "op2_toxicity": op2_toxicity,
+        "op3_token_packing": op3_token_packing,
         "op4_secrets": op4_secrets,
+        "op6_conflict_packing": op6_conflict_packing,
         "op8_decontamination": op8_decontamination,
         "op9_quality": op9_quality,
         "op10_hamming_topk": op10_hamming_topk,
