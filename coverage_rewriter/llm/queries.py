@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import conflict_packing, decontam, hamming_topk, quality, secrets, simhash, token_packing, toxicity
+from . import conflict_packing, decontam, hamming_topk, line_dedup, quality, secrets, simhash, token_packing, toxicity
 from .common import LOWER, UPPER, held_out, table
 
 
@@ -75,6 +75,35 @@ def op3_token_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_packing.digest(token_packing.pack(table(spark, sf_dir, "documents")))
 
 
+def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    done = line_dedup.dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return done.select(
+        "doc_id",
+        F.col("__n_lines").alias("n_lines"),
+        F.col("__n_removed").alias("n_removed"),
+        F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("kept_sha256"),
+    )
+
+
+OP5_SQL = f"""
+WITH docs AS (
+  SELECT doc_id, string_split(text, chr(10)) AS ls FROM documents WHERE text IS NOT NULL),
+runs AS (
+  SELECT doc_id, i, array_to_string(ls[i : i + {line_dedup.MIN_LINES - 1}], chr(10)) AS run
+  FROM (SELECT doc_id, ls, unnest(range(1, len(ls) - {line_dedup.MIN_LINES - 2})) AS i FROM docs)),
+ordered AS (SELECT doc_id, i, row_number() OVER (PARTITION BY run ORDER BY doc_id, i) AS n FROM runs),
+gone AS (
+  SELECT doc_id, list(DISTINCT p) AS ps
+  FROM (SELECT doc_id, unnest(range(i, i + {line_dedup.MIN_LINES})) AS p FROM ordered WHERE n > 1) GROUP BY doc_id),
+kept AS (
+  SELECT doc_id, len(ls) AS n, coalesce(len(ps), 0) AS m,
+         array_to_string([ls[p] FOR p IN range(1, len(ls) + 1) IF NOT list_contains(coalesce(ps, []), p)], chr(10)) AS t
+  FROM docs LEFT JOIN gone USING (doc_id))
+SELECT doc_id, coalesce(n, 0)::BIGINT AS n_lines, coalesce(m, 0)::BIGINT AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
+FROM documents LEFT JOIN kept USING (doc_id)
+"""
+
+
 def op6_conflict_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     packed = conflict_packing.pack(conflict_packing.items_of(table(spark, sf_dir, "documents")))
     return packed.withColumnRenamed("id", "doc_id")
@@ -111,6 +140,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_toxicity": op2_toxicity,
         "op3_token_packing": op3_token_packing,
         "op4_secrets": op4_secrets,
+        "op5_line_dedup": op5_line_dedup,
         "op6_conflict_packing": op6_conflict_packing,
         "op8_decontamination": op8_decontamination,
         "op9_quality": op9_quality,
@@ -119,4 +149,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_decontamination": OP8_SQL, "op10_hamming_topk": OP10_SQL}
+    return {"op5_line_dedup": OP5_SQL, "op8_decontamination": OP8_SQL, "op10_hamming_topk": OP10_SQL}
