@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import conflict_packing, decontam, hamming_topk, line_dedup, quality, secrets, simhash, token_packing, toxicity
+from . import byte_dedup, conflict_packing, decontam, hamming_topk, line_dedup, quality, secrets, simhash, token_packing, toxicity
 from .common import LOWER, UPPER, held_out, table
 
 
@@ -30,6 +30,35 @@ def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op7_byte_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return byte_dedup.digest(byte_dedup.remove_repeats(table(spark, sf_dir, "documents")))
+
+
+OP7_SQL = f"""
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, encode(coalesce(text, '')) AS b FROM documents),
+w AS (
+  SELECT r, i, md5(b[i + 1 : i + {byte_dedup.LENGTH}]) AS s
+  FROM (SELECT r, b, unnest(range(0, octet_length(b) - {byte_dedup.LENGTH - 1})) AS i FROM d)),
+hit AS (SELECT r, i FROM (SELECT r, i, count(*) OVER (PARTITION BY s) AS c FROM w) WHERE c > 1),
+fresh AS (
+  SELECT r, i, CASE WHEN i <= lag(i) OVER (PARTITION BY r ORDER BY i) + {byte_dedup.LENGTH} THEN 0 ELSE 1 END AS f FROM hit),
+island AS (SELECT r, i, sum(f) OVER (PARTITION BY r ORDER BY i) AS g FROM fresh),
+span AS (SELECT r, g, min(i) AS lo, max(i) + {byte_dedup.LENGTH} AS hi FROM island GROUP BY r, g),
+cut AS (
+  SELECT r, lo, hi, coalesce(lag(hi) OVER (PARTITION BY r ORDER BY lo), 0) AS was,
+         row_number() OVER (PARTITION BY r ORDER BY lo DESC) = 1 AS last FROM span),
+piece AS (
+  SELECT r, lo, hi, b[was + 1 : lo] AS p, CASE WHEN last THEN b[hi + 1 : octet_length(b)] ELSE ''::BLOB END AS q
+  FROM cut JOIN d USING (r)),
+kept AS (
+  SELECT r, sum(hi - lo)::BIGINT AS m, count(*) AS n,
+         list_reduce(list(p || q ORDER BY lo), lambda x, y: x || y) AS k FROM piece GROUP BY r)
+SELECT doc_id, octet_length(b)::BIGINT AS n_bytes, coalesce(m, 0)::BIGINT AS n_removed, coalesce(n, 0)::BIGINT AS n_spans,
+       sha256(CASE WHEN n IS NULL THEN b ELSE k END) AS kept_sha256
+FROM d LEFT JOIN kept USING (r)
+"""
+
+
 def op8_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.digest(decontam.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")))
 
@@ -142,6 +171,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_secrets": op4_secrets,
         "op5_line_dedup": op5_line_dedup,
         "op6_conflict_packing": op6_conflict_packing,
+        "op7_byte_dedup": op7_byte_dedup,
         "op8_decontamination": op8_decontamination,
         "op9_quality": op9_quality,
         "op10_hamming_topk": op10_hamming_topk,
@@ -149,4 +179,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_line_dedup": OP5_SQL, "op8_decontamination": OP8_SQL, "op10_hamming_topk": OP10_SQL}
+    return {"op5_line_dedup": OP5_SQL, "op7_byte_dedup": OP7_SQL, "op8_decontamination": OP8_SQL, "op10_hamming_topk": OP10_SQL}
