@@ -34,10 +34,10 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, full_text, written
+from .common import by_bitmap, discard, full_text, slot, slot_bitmap, written
 
 LENGTH = 200
 GRAM = 64
@@ -46,9 +46,6 @@ BLOCK_CONTEXTS = 16_384
 HOT_CONTEXTS = 16_384
 #: Documents are looked at in pieces of so many bytes (overlapping by a string).
 PIECE = 1 << 20
-#: Key space of the bitmap that spares texts without any repeat a shuffle; fixed size.
-BITMAP = 1 << 20
-
 #: A perfect difference set (every residue is a difference of two members).
 PERIOD = 57
 COVER = (1, 6, 7, 9, 19, 38, 42, 49)
@@ -227,10 +224,6 @@ def _keyed(docs: DataFrame, text: str, id: str) -> DataFrame:
     return docs.select(F.coalesce(F.col(id).cast("long"), F.lit(-1)).alias("doc"), F.xxhash64(body).alias("mark"), body.alias("text"))
 
 
-def _slot(doc: Column, mark: Column) -> Column:
-    return F.pmod(F.xxhash64(doc, mark), F.lit(BITMAP)).cast("int")
-
-
 def _anchor_table(rows: DataFrame, length: int, gram: int) -> DataFrame:
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -249,25 +242,11 @@ def _anchor_table(rows: DataFrame, length: int, gram: int) -> DataFrame:
     return long_enough.mapInArrow(work, "doc long, mark long, at long, h long, c long")
 
 
-def _bits(slots: DataFrame) -> np.ndarray:
-    """The bitmap of the slots that occur: at most ``BITMAP`` distinct small integers."""
-    out = np.zeros(BITMAP, bool)
-    out[[r.slot for r in slots.distinct().collect()]] = True
-    return np.packbits(out)
-
-
 def _contexts(rows: DataFrame, wanted: DataFrame, length: int, gram: int) -> DataFrame:
     """The bytes around the wanted anchors: (doc, mark, at, left, bytes, lo, hi, key)."""
     margin = length - gram
-    held = rows.sparkSession.sparkContext.broadcast(_bits(wanted.select(_slot(F.col("doc"), F.col("mark")).alias("slot"))))
-
-    def possible(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = np.unpackbits(held.value)
-        for batch in batches:
-            keep = pa.array(bits[batch.column(3).to_numpy()].astype(bool))
-            yield batch.select(["doc", "mark", "text"]).filter(keep)
-
-    texts = rows.withColumn("slot", _slot(F.col("doc"), F.col("mark"))).mapInArrow(possible, "doc long, mark long, text string")
+    key = slot(F.col("doc"), F.col("mark"))
+    texts = by_bitmap(rows.withColumn("slot", key), slot_bitmap(wanted.withColumn("slot", key))).drop("slot")
     lists = wanted.groupBy("doc", "mark").agg(F.collect_list(F.struct("at", "h")).alias("marks"))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -385,20 +364,10 @@ def remove_repeats(
     gram = gram or max(1, min(GRAM, length // 2))
     rows = _keyed(docs, text, id)
     spans = written(repeated_spans(rows, length, gram), "spans")
-    bits = docs.sparkSession.sparkContext.broadcast(_bits(spans.select(_slot(F.col("doc"), F.col("mark")).alias("slot"))))
+    key = slot(F.col("doc"), F.col("mark"))
+    bitmap = slot_bitmap(spans.withColumn("slot", key))
     given = docs.select(F.col(id).cast("long").alias("id"), full_text(text).alias("text"))
-    given = given.withColumns({"doc": F.coalesce("id", F.lit(-1)), "mark": F.xxhash64("text")})
-    given = given.withColumn("slot", _slot(F.col("doc"), F.col("mark")))
-
-    def part(hit: bool):
-        def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            on = np.unpackbits(bits.value).astype(bool)
-            for batch in batches:
-                keep = on[batch.column(4).to_numpy()]
-                yield batch.select([0, 1, 2, 3]).filter(pa.array(keep if hit else ~keep))
-
-        return given.mapInArrow(work, "id long, text string, doc long, mark long")
-
+    given = given.withColumns({"doc": F.coalesce("id", F.lit(-1)), "mark": F.xxhash64("text")}).withColumn("slot", key)
     lists = spans.groupBy("doc", "mark").agg(F.collect_list("lo").alias("los"), F.collect_list("hi").alias("his"))
     longs = pa.list_(pa.int64())
 
@@ -423,10 +392,10 @@ def remove_repeats(
                 names=["id", "n_bytes", "starts", "ends", "kept"],
             )
 
-    touched = part(True).join(lists, ["doc", "mark"], "left").select("id", "text", "los", "his")
+    touched = by_bitmap(given, bitmap).join(lists, ["doc", "mark"], "left").select("id", "text", "los", "his")
     cutted = touched.mapInArrow(cut, "id long, n_bytes long, starts array<long>, ends array<long>, kept binary")
     none = F.array().cast("array<long>")
-    whole = part(False).select(
+    whole = by_bitmap(given, bitmap, hit=False).select(
         "id", F.octet_length("text").cast("long").alias("n_bytes"), none.alias("starts"), none.alias("ends"), F.col("text").cast("binary").alias("kept")
     )
     return cutted.unionByName(whole)

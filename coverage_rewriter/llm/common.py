@@ -12,7 +12,10 @@ import atexit
 import shutil
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -123,3 +126,33 @@ def connected_components(edges: DataFrame) -> DataFrame:
             break
     nodes = now.select(F.col("u").alias("node"), F.col("v").alias("root"))
     return nodes.unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
+
+
+#: Key space of the bitmap below; fixed, so what is broadcast never grows with the data.
+SLOTS = 1 << 20
+
+
+def slot(*key: Column) -> Column:
+    return F.pmod(F.xxhash64(*key), F.lit(SLOTS)).cast("int")
+
+
+def slot_bitmap(slots: DataFrame) -> np.ndarray:
+    """Which slots occur (column ``slot``): at most ``SLOTS`` small integers, as bits."""
+    out = np.zeros(SLOTS, bool)
+    out[[r.slot for r in slots.select("slot").distinct().collect()]] = True
+    return np.packbits(out)
+
+
+def by_bitmap(rows: DataFrame, bitmap: np.ndarray, hit: bool = True) -> DataFrame:
+    """The rows whose ``slot`` is in the bitmap (or not). A filter before a shuffle: false
+    hits cost time only, and a full bitmap lets everything through."""
+    held = rows.sparkSession.sparkContext.broadcast(bitmap)
+    names = [f.name for f in rows.schema]
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        on = np.unpackbits(held.value).astype(bool)
+        for batch in batches:
+            keep = on[batch.column(names.index("slot")).to_numpy()]
+            yield batch.filter(pa.array(keep if hit else ~keep))
+
+    return rows.mapInArrow(work, rows.schema)

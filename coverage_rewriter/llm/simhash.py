@@ -21,10 +21,10 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import connected_components, full_text, written
+from .common import by_bitmap, connected_components, full_text, slot, slot_bitmap, written
 
 BITS = 64
 _BLOCK = 1 << 14
@@ -121,3 +121,123 @@ def near_duplicates(
 def fingerprint_hex(fp: Column) -> Column:
     """16 lowercase hex digits."""
     return F.lower(F.lpad(F.hex(fp), 16, "0"))
+
+
+#: Documents as near-duplicates: words per shingle, least Jaccard similarity, number of
+#: independent fingerprints, and how many more bits each has than a document's number.
+WORDS, SIMILARITY, PRINTS, SPARE_BITS = 5, 0.8, 6, 10
+#: Shingles that fingerprints are made of; shorter ones move less under an edit.
+PRINT_WORDS = 3
+_STREAMS = 3
+
+
+def _wide_print(hashes: np.ndarray) -> bytes:
+    """A majority fingerprint of 192 bits: each 64 from another mix of the same hashes."""
+    out = []
+    for salt in range(_STREAMS):
+        mixed = hashes ^ (hashes >> np.uint64(31))
+        mixed = (mixed + np.uint64(salt)) * np.uint64(0x9FB21C651E98DF25 + 2 * salt)
+        mixed ^= mixed >> np.uint64(28)
+        out.append(majority(mixed).to_bytes(8, "big"))
+    return b"".join(out)
+
+
+def _projections(wide: bytes, bits: int) -> list[int]:
+    """``PRINTS`` fingerprints of ``bits`` bits each; apart while there are enough bits."""
+    line = np.unpackbits(np.frombuffer(wide, np.uint8))
+    line = np.concatenate((line, line))
+    step = len(line) // 2 // PRINTS
+    return [int("".join(map(str, line[i * step : i * step + bits])), 2) for i in range(PRINTS)]
+
+
+def shingle_set(text: str, width: int = WORDS) -> np.ndarray:
+    """Sorted distinct 32-bit hashes of the shingles."""
+    return np.unique((shingle_hashes(text, width) >> np.uint64(32)).astype(np.uint32))
+
+
+def jaccard(a: np.ndarray, b: np.ndarray) -> float:
+    if not len(a) and not len(b):
+        return 1.0
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both / (len(a) + len(b) - both)
+
+
+def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str = "text", id: str = "doc_id") -> DataFrame:
+    """(id, group): documents linked by a Jaccard similarity of ``similarity`` or more on
+    5-word shingles; group is the least id of the component. Texts without words are alike.
+
+    Two such documents differ in a tenth or so of a fingerprint's bits, too many for one
+    fingerprint and a small radius; so there are several independent ones, of as many bits
+    as keep chance meetings rare at the table's size, each ball-hashed at radius 2. All
+    documents with one fingerprint meet their least and greatest id, and only the least
+    emits variants, so that a bucket never holds more than a ball has points. Candidates
+    are verified on their whole texts. Ids are taken to be unique; rows that repeat one
+    stand together.
+    """
+    rows = docs.select(F.coalesce(F.col(id).cast("long"), F.lit(-1)).alias("id"), full_text(text).alias("text"))
+    bits = min(60, max(16, int(np.ceil(np.log2(max(docs.count(), 2)))) + SPARE_BITS))
+
+    def prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            wide = [_wide_print(shingle_hashes(t, PRINT_WORDS)) for t in batch.column(1).to_pylist()]
+            keys = [_projections(w, bits) for w in wide]
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), pa.array(wide, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], names=["id", "wide", "keys"]
+            )
+
+    made = written(rows.mapInArrow(prints, "id long, wide binary, keys array<long>"), "prints")
+    member = made.select("id", "wide", F.posexplode("keys").alias("which", "fp"))
+    ends = member.groupBy("which", "fp").agg(
+        F.min(F.struct("id", "wide")).alias("lo"), F.max(F.struct("id", "wide")).alias("hi")
+    )
+    ends = written(ends, "print-groups")
+    in_group = member.join(ends, ["which", "fp"]).select(
+        "id", "wide", F.explode(F.array("lo", "hi")).alias("other")
+    )
+    variants = ends.select(
+        "which", "lo", F.explode(F.array(*[F.col("fp").bitwiseXOR(F.lit(m)) for m in [0, *(1 << b for b in range(bits))]])).alias("variant")
+    )
+    # the bucket's members, at most bits + 1, in id order: each meets the first and the one before
+    bucket = Window.partitionBy("which", "variant").orderBy("lo.id")
+    placed = variants.withColumns({"first": F.first("lo").over(bucket), "before": F.lag("lo").over(bucket)})
+    met = placed.where("before is not null").select(
+        F.col("lo.id").alias("id"), F.col("lo.wide").alias("wide"), F.explode(F.array("first", "before")).alias("other")
+    )
+    apart = sum(
+        F.bit_count(F.conv(F.hex(F.substring("wide", 1 + 4 * i, 4)), 16, 10).cast("long").bitwiseXOR(
+            F.conv(F.hex(F.substring("other.wide", 1 + 4 * i, 4)), 16, 10).cast("long")))
+        for i in range(2 * _STREAMS)
+    )
+    pairs = (
+        in_group.unionByName(met)
+        .where((F.col("other.id") < F.col("id")) | (F.col("other.id") > F.col("id")))
+        .where(apart <= _STREAMS * BITS // 4)
+        .select(F.greatest("id", "other.id").alias("u"), F.least("id", "other.id").alias("v"))
+        .distinct()
+    )
+    pairs = written(pairs, "pairs")
+    ids = pairs.select(F.explode(F.array("u", "v")).alias("id")).distinct()
+    bitmap = slot_bitmap(ids.withColumn("slot", slot(F.col("id"))))
+
+    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            blobs = [shingle_set(t).tobytes() for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(blobs, pa.binary())], names=["id", "shingles"])
+
+    near = by_bitmap(rows.withColumn("slot", slot(F.col("id"))), bitmap).drop("slot")
+    blobs = written(near.mapInArrow(sets, "id long, shingles binary").join(ids, "id", "left_semi"), "shingles")
+    both = pairs.join(blobs.select(F.col("id").alias("u"), F.col("shingles").alias("a")), "u").join(
+        blobs.select(F.col("id").alias("v"), F.col("shingles").alias("b")), "v"
+    )
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            read = lambda c: [np.frombuffer(x, np.uint32) for x in c.to_pylist()]
+            good = [jaccard(a, b) >= similarity for a, b in zip(read(batch.column(2)), read(batch.column(3)))]
+            yield batch.select([0, 1]).filter(pa.array(good, pa.bool_()))
+
+    links = both.select("u", "v", "a", "b").mapInArrow(verify, "u long, v long")
+    roots = connected_components(links)
+    return made.select("id").join(roots.withColumnRenamed("node", "id"), "id", "left").select(
+        "id", F.coalesce("root", "id").alias("group")
+    )
