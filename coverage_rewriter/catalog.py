@@ -80,11 +80,11 @@ def _grid_queries() -> None:
 
         def thresholds(spark, sf, w=w):
             made = axes(w.query(spark, sf), BINS)
-            rows = [(j + 1, i, round(t, 6)) for j, a in enumerate(made) for i, t in enumerate(a.thresholds())]
+            rows = [(j + 1, i, t) for j, a in enumerate(made) for i, t in enumerate(a.thresholds())]
             return _local(spark, rows, "axis int, i int, threshold double")
 
         each = " UNION ALL ".join(
-            f"SELECT {j + 1}::INTEGER AS axis, i::INTEGER AS i, round({a.value!r}::DOUBLE {'+' if a.op[0] == '<' else '-'} s{j + 1} * i::DOUBLE, 6) AS threshold "
+            f"SELECT {j + 1}::INTEGER AS axis, i::INTEGER AS i, {a.value!r}::DOUBLE {'+' if a.op[0] == '<' else '-'} s{j + 1} * i::DOUBLE AS threshold "
             f"FROM steps, (SELECT unnest(range({BINS})) AS i)"
             for j, a in enumerate(w.axes)
         )

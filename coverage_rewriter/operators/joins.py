@@ -92,7 +92,7 @@ def op_join_anti_orders(spark, sf):
 @QUERIES.query(
     "op_join_left_densify",
     f"WITH {entries_sql(_W2, 8)}, h AS (SELECT b1, b2, count(*) AS total FROM entry GROUP BY 1, 2) "
-    "SELECT b1, b2, coalesce(total, 0) AS total FROM (SELECT unnest(range(8))::INTEGER AS b1), (SELECT unnest(range(8))::INTEGER AS b2) LEFT JOIN h USING (b1, b2)",
+    "SELECT b1, b2, coalesce(total, 0) AS total FROM (SELECT * FROM (SELECT unnest(range(8))::INTEGER AS b1), (SELECT unnest(range(8))::INTEGER AS b2)) LEFT JOIN h USING (b1, b2)",
 )
 def op_join_left_densify(spark, sf):
     query = _W2.query(spark, sf)
@@ -119,7 +119,7 @@ def op_join_full_diff(spark, sf):
 
 @QUERIES.query(
     "op_join_asof",
-    "SELECT p.event_id, max_by(v.event_id, (v.ts, v.event_id)) AS view_id FROM (SELECT * FROM events WHERE event_type = 'purchase') AS p "
+    "SELECT p.event_id, coalesce(max_by(v.event_id, (v.ts, v.event_id)), -1) AS view_id FROM (SELECT * FROM events WHERE event_type = 'purchase') AS p "
     "LEFT JOIN (SELECT * FROM events WHERE event_type = 'view') AS v ON v.user_id = p.user_id AND (v.ts < p.ts OR (v.ts = p.ts AND v.event_id < p.event_id)) GROUP BY 1",
 )
 def op_join_asof(spark, sf):
@@ -127,7 +127,7 @@ def op_join_asof(spark, sf):
     before = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
     seen = F.last(F.when(F.col("event_type") == "view", F.col("event_id")), ignorenulls=True).over(before)
     events = table(spark, sf, "events").where(F.col("event_type").isin("view", "purchase"))
-    return events.withColumn("view_id", seen).where("event_type = 'purchase'").select("event_id", "view_id")
+    return events.withColumn("view_id", seen).where("event_type = 'purchase'").select("event_id", F.coalesce("view_id", F.lit(-1)).alias("view_id"))
 
 
 @QUERIES.query(

@@ -52,12 +52,12 @@ def op_scalar_pack_cell(spark, sf):
 
 @QUERIES.query(
     "op_scalar_date_axis",
-    "SELECT date_trunc('month', o_orderdate)::DATE AS month, min(epoch_us(o_orderdate)) AS lo, max(date_diff('day', DATE '1992-01-01', o_orderdate::DATE)) AS days, count(*) AS n FROM orders GROUP BY 1",
+    "SELECT strftime(o_orderdate, '%Y-%m') AS month, min(epoch_us(o_orderdate)) AS lo, max(date_diff('day', DATE '1992-01-01', o_orderdate::DATE)) AS days, count(*) AS n FROM orders GROUP BY 1",
 )
 def op_scalar_date_axis(spark, sf):
     orders = table(spark, sf, "orders")
     us = micros(F.col("o_orderdate"), orders.schema["o_orderdate"].dataType)
-    return orders.groupBy(F.trunc(F.col("o_orderdate").cast("date"), "month").alias("month")).agg(
+    return orders.groupBy(F.date_format(F.col("o_orderdate").cast("date"), "yyyy-MM").alias("month")).agg(
         F.min(us).alias("lo"), F.max(F.datediff("o_orderdate", F.lit("1992-01-01").cast("date")).cast("long")).alias("days"), F.count(F.lit(1)).alias("n")
     )
 

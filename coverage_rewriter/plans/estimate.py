@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import re
 from functools import reduce
+from itertools import islice
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -17,6 +18,7 @@ from pyspark.sql import functions as F
 from .domain import Axis
 from .grid import CumulativeGrid, entry_rows, grid_histogram, index_names
 from .model import CoverageConstraint, CoverageQuery
+from .search import cell_order
 
 #: Rows of a sample that may come to the driver.
 MAX_SAMPLE_ROWS = 2_000_000
@@ -50,6 +52,7 @@ class BatchScanEstimator:
     def __init__(self, query: CoverageQuery, constraints: list[CoverageConstraint], axes: list[Axis], batch: int = 64):
         self.query, self.constraints, self.axes, self.batch, self.jobs = query, constraints, axes, batch, 0
         self.known: dict = {}
+        self.nearest = cell_order("l2", tuple(a.points for a in axes))
 
     def fetch(self, cells: list) -> None:
         rows = entry_rows(self.query, self.axes)
@@ -66,7 +69,10 @@ class BatchScanEstimator:
                 self.known[cell] = (row[f"t{i}"], tuple(row[f"c{i}_{j}"] for j in range(len(self.constraints))))
 
     def __call__(self, cell) -> tuple[int, tuple[int, ...]]:
-        self.fetch([cell])
+        """A miss fetches a whole batch: the cell and the nearest ones not yet known."""
+        if cell not in self.known:
+            ahead = [c for c in islice(self.nearest, self.batch - 1) if c not in self.known]
+            self.fetch([cell, *ahead])
         return self.known[cell]
 
 
