@@ -294,7 +294,7 @@ def find_secrets(docs: DataFrame, text: str = "text", id: str = "doc_id") -> Dat
             best = None
             for kind, model in models.items():
                 s = model.score(run)
-                if s > model.threshold and (best is None or s > best[1]):
+                if s >= model.threshold and s > 0 and (best is None or s > best[1]):
                     best = ("like_" + kind, s)
             return best
 
