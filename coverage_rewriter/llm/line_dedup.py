@@ -98,8 +98,9 @@ def repeated_lines(docs: DataFrame, min_lines: int = MIN_LINES, text: str = "tex
     ranks = suffix_ranks(lines, min_lines)
     order = F.struct(F.col("doc").isNotNull().alias("known"), "doc", "mark", "at")
     # an interval of the suffix array: its suffixes share min_lines lines; partial aggregation
-    # leaves one row per interval and partition however many occurrences there are
-    first = ranks.groupBy("rank").agg(F.min(order).alias("first"))
+    # leaves one row per interval and partition however many occurrences there are; written,
+    # so that the join deals out both sides itself and may split a hot interval
+    first = written(ranks.groupBy("rank").agg(F.min(order).alias("first")), "intervals")
     later = ranks.join(first, "rank").withColumn("late", order != F.col("first"))
     covered = later.select("doc", "mark", F.explode(F.sequence("at", F.col("at") + (min_lines - 1))).alias("at"), "late")
     return covered.groupBy("doc", "mark", "at").agg((~F.max("late")).alias("kept"))
