@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import ship
+
 CAPACITY = 4_096
 SHARD_ITEMS = 8_192
 
@@ -91,6 +93,7 @@ def pack(items: DataFrame, capacity: int = CAPACITY, shard_items: int = SHARD_IT
     (id, length, shard, bin, slot, oversize): slot is the place within the bin."""
     if capacity < 1:
         raise ValueError("capacity must be at least 1")
+    ship(items.sparkSession)
     total = items.count()
     shards = max(1, -(-total // shard_items))
 

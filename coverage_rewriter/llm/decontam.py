@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, UPPER
+from .common import LOWER, UPPER, ship
 
 #: Fixed value: what a word is, after A-Z are lower-cased.
 WORD = "[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
@@ -148,6 +148,7 @@ def contamination(
     With more than ``block_windows`` windows the documents are read once per block and
     the blocks' findings meet by document; equal rows then come back as often as given.
     """
+    ship(docs.sparkSession)
     items = benchmark.select(F.col(item_id).cast("long"), F.col(item_text))
     blocks: list[dict] = [{}]
     for i, t in items.toLocalIterator():

@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import by_bitmap, connected_components, full_text, slot, slot_bitmap, written
+from .common import by_bitmap, connected_components, full_text, ship, slot, slot_bitmap, written
 
 BITS = 64
 _BLOCK = 1 << 14
@@ -67,6 +67,7 @@ def fingerprints(docs: DataFrame, width: int = 3, text: str = "text", id: str =
                 [batch.column(0), pa.array(np.array(found, np.uint64).view(np.int64))], names=["id", "fp"]
             )
 
+    ship(docs.sparkSession)
     rows = docs.select(F.col(id).cast("long").alias("id"), full_text(text).alias("text"))
     return rows.mapInArrow(work, "id long, fp long")
 
@@ -174,6 +175,7 @@ def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str
     are verified on their whole texts. Ids are taken to be unique; rows that repeat one
     stand together.
     """
+    ship(docs.sparkSession)
     rows = docs.select(F.coalesce(F.col(id).cast("long"), F.lit(-1)).alias("id"), full_text(text).alias("text"))
     bits = min(60, max(16, int(np.ceil(np.log2(max(docs.count(), 2)))) + SPARE_BITS))
 

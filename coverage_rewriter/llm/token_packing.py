@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import full_text
+from .common import full_text, ship
 
 ROW = 2_048
 SHARD_BYTES = 16 << 20
@@ -132,6 +132,7 @@ def pack(
     uint32[capacity], ``doc_ids`` and ``piece_starts`` tell where each segment is from."""
     if capacity < 1:
         raise ValueError("capacity must be at least 1")
+    ship(docs.sparkSession)
     rows = docs.select(F.col(id).cast("long").alias("id"), full_text(text).alias("text"))
     size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     shards = max(1, -(-size // shard_bytes))
