@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import workloads as W
+from .experiments import EXPERIMENTS
 from .functions.columns import entry_index, entry_index_by_count, index_distance, relaxation
 from .operators import aggregates, filters, joins, scalars, sets, sorts, udfs, windows
 from .plans import measures, sampling
@@ -558,6 +559,8 @@ def _fill() -> None:
     _rewrite_queries()
     _sample_queries()
     _measure_queries()
+    for name, fn in EXPERIMENTS.items():
+        add(name, fn)
     for module in (filters, joins, aggregates, windows, sorts, sets, scalars, udfs, streams):
         for name, (fn, sql) in module.QUERIES.items():
             add(name, fn, sql)
