@@ -189,6 +189,7 @@ class _Counts:
         self.counter, self.constraints, self.objective, self.scale = counter, constraints, objective, scale
         self.memo = {} if memo is None else memo
         self.fresh = 0
+        self.infer: Pruned | None = None
 
     def __call__(self, cell: Cell) -> tuple[int, tuple[int, ...]]:
         at = tuple(i * self.scale for i in cell)
@@ -198,7 +199,20 @@ class _Counts:
         return self.memo[at]
 
     def ok(self, cell: Cell) -> bool:
-        return check(self(cell)[1], self.constraints)
+        """Whether the constraints hold; with ``infer``, cells above a locking or below a
+        no-solution cell are answered by monotonicity and not counted."""
+        if self.infer is None:
+            return check(self(cell)[1], self.constraints)
+        known = self.infer
+        for c in reversed(known.locks):
+            if in_upset(cell, c):
+                return True
+        for c in reversed(known.dead):
+            if in_downset(cell, c):
+                return False
+        good = check(self(cell)[1], self.constraints)
+        (known.locks if good else known.dead).append(cell)
+        return good
 
     def rank(self, cell: Cell) -> tuple:
         total, far = self(cell)[0], sum(i * i for i in cell)
@@ -332,10 +346,12 @@ def prune_dimensional(
 
 def _pruned_walk(
     counts: _Counts, shape: tuple[int, ...], order: str, use: tuple[str, ...], mode: str, stats: SearchStats,
-    scale=None, seed: Cell | None = None, known: Pruned | None = None, warm: dict | None = None,
+    scale=None, seed: Cell | None = None, known: Pruned | None = None, warm: dict | None = None, infer: bool = False,
 ) -> tuple[Cell | None, Pruned]:
     began, before = time.perf_counter(), counts.fresh
     found = Pruned(list(known.locks), list(known.dead)) if known else Pruned()
+    if infer:
+        counts.infer = Pruned(list(found.locks), list(found.dead))
     for rule in use:
         if rule == "diagonal":
             part = prune_diagonal(counts.ok, shape, warm)
@@ -346,6 +362,7 @@ def _pruned_walk(
         found.locks += part.locks
         found.dead += part.dead
     found = Pruned(antichain(found.locks, True), antichain(found.dead, False))
+    counts.infer = None
     space = LiveSpace(shape)
     for c in found.dead:
         space.drop_down(c)
@@ -373,12 +390,13 @@ def _pruned_walk(
 def search_pruned(
     counter: Counter, shape: tuple[int, ...], constraints: list[CoverageConstraint], order: str = "l2",
     objective: str = "cardinality", use: tuple[str, ...] = ("diagonal", "dimensional"), mode: str = "slice_diagonal",
-    scale: list[float] | None = None,
+    scale: list[float] | None = None, infer: bool = False,
 ) -> Found:
-    """Decide regions by the pruning rules, then walk what is left."""
+    """Decide regions by the pruning rules, then walk what is left. ``infer`` lets probes
+    be answered from the cells that are decided already."""
     counts = _Counts(counter, constraints, objective)
     stats = SearchStats(constraints=len(constraints), space=int(np.prod(shape)))
-    cell, _ = _pruned_walk(counts, shape, order, use, mode, stats, scale)
+    cell, _ = _pruned_walk(counts, shape, order, use, mode, stats, scale, infer=infer)
     return _found(counts, cell, stats)
 
 
@@ -389,7 +407,8 @@ def search_stepwise(
 ) -> Found:
     """Pruned walks on 2, 4, ... bins. A cell at one level is the cell at twice its index
     at the next (the same query), so the best cell, the pruning sets, the counts and the
-    binary searches' brackets all carry over. Only the last level may answer "none"."""
+    binary searches' brackets all carry over, and what the sets decide is not counted
+    again (``carry``). Only the last level may answer "none"."""
     inclusive = shape[0] % 2  # one point more than bins
     m = (shape[0] - inclusive).bit_length() - 1
     stats = SearchStats(constraints=len(constraints))
@@ -404,7 +423,7 @@ def search_stepwise(
         counts = _Counts(counter, constraints, objective, 1 << (m - level), memo)
         here = (points,) * len(shape)
         stats.space += int(np.prod(here))
-        best, found = _pruned_walk(counts, here, order, use, mode, stats, scale, best, known, brackets)
+        best, found = _pruned_walk(counts, here, order, use, mode, stats, scale, best, known, brackets, carry)
         if level < m:
             double = lambda c: tuple(2 * i for i in c)
             best = double(best) if best is not None else None

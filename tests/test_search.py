@@ -39,6 +39,7 @@ def test_methods_agree(seed, size, odd, share):
             S.search_baseline(*args, objective=objective),
             S.search_baseline(*args, order="l1", objective=objective),
             S.search_pruned(*args, objective=objective),
+            S.search_pruned(*args, objective=objective, infer=True),
             S.search_pruned(*args, objective=objective, use=("diagonal",)),
             S.search_pruned(*args, objective=objective, use=("dimensional",), mode="full_lines"),
         ]
@@ -59,6 +60,16 @@ def test_corners_only_space_agrees(seed):
     assert set(found) == {S.search_exhaustive(grid, ks).cell}
 
 
+def test_refinement_visits_fewer_cells_than_one_pruned_walk():
+    ahead = 0
+    for seed in range(20):
+        grid = make(seed, 2, 5)
+        ks = [K("f", int(grid.counts[0].max() // 3))]
+        a, b = (f(counter(grid), grid.total.shape, ks).stats.visited for f in (S.search_stepwise, S.search_pruned))
+        ahead += a < b
+    assert ahead >= 18
+
+
 def test_probe_counts_stay_within_bounds():
     for seed in range(20):
         grid = make(seed, 2, 5)
