@@ -106,6 +106,16 @@ def repeated_lines(docs: DataFrame, min_lines: int = MIN_LINES, text: str = "tex
     return covered.groupBy("doc", "mark", "at").agg((~F.max("late")).alias("kept"))
 
 
+def maximal_runs(docs: DataFrame, min_lines: int = MIN_LINES, text: str = "text", id: str = "doc_id") -> DataFrame:
+    """(doc, mark, start, end, later): maximal stretches of repeated lines, end exclusive,
+    apart by whether they are later copies (which go) or first occurrences."""
+    lines = repeated_lines(docs, min_lines, text, id)
+    order = Window.partitionBy("doc", "mark", "kept").orderBy("at")
+    island = F.col("at") - F.row_number().over(order)
+    runs = lines.withColumn("island", island).groupBy("doc", "mark", "kept", "island")
+    return runs.agg(F.min("at").alias("start"), (F.max("at") + 1).alias("end")).select("doc", "mark", "start", "end", (~F.col("kept")).alias("later"))
+
+
 def dedup(docs: DataFrame, min_lines: int = MIN_LINES, text: str = "text", id: str = "doc_id") -> DataFrame:
     """``docs`` with ``text`` less the later copies of repeated line runs, and with
     ``__n_lines`` and ``__n_removed``. A text that loses all its lines becomes empty."""

@@ -63,3 +63,9 @@ def test_empty_table_and_null_id(spark):
     assert {(r.doc_id, r.text) for r in L.dedup(some).collect()} == {(None, "p\nq"), (4, "r")}
     with pytest.raises(ValueError):
         L.dedup(some, 0)
+
+
+def test_maximal_runs(spark):
+    docs = spark.createDataFrame([(1, "a\nb\nc\nx"), (2, "y\na\nb\nc\nz\nb\nc")], "doc_id long, text string")
+    got = {(r.doc, r.start, r.end, r.later) for r in L.maximal_runs(docs).collect()}
+    assert got == {(1, 0, 3, False), (2, 1, 4, True), (2, 5, 7, True)}
