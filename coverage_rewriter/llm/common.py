@@ -159,10 +159,12 @@ def slot(*key: Column) -> Column:
 
 
 def slot_bitmap(slots: DataFrame) -> np.ndarray:
-    """Which slots occur (column ``slot``): at most ``SLOTS`` small integers, as bits."""
-    out = np.zeros(SLOTS, bool)
-    out[[r.slot for r in slots.select("slot").distinct().collect()]] = True
-    return np.packbits(out)
+    """Which slots occur (column ``slot``), as bits; at most SLOTS / 64 longs are collected."""
+    bit = F.expr("shiftleft(1L, slot % 64)")
+    words = slots.groupBy(F.floor(F.col("slot") / 64).cast("int").alias("word")).agg(F.bit_or(bit).alias("bits")).collect()
+    out = np.zeros(SLOTS // 64, "<i8")
+    out[[r.word for r in words]] = [r.bits for r in words]
+    return out.view(np.uint8)
 
 
 def by_bitmap(rows: DataFrame, bitmap: np.ndarray, hit: bool = True) -> DataFrame:
@@ -172,7 +174,7 @@ def by_bitmap(rows: DataFrame, bitmap: np.ndarray, hit: bool = True) -> DataFram
     names = [f.name for f in rows.schema]
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        on = np.unpackbits(held.value).astype(bool)
+        on = np.unpackbits(held.value, bitorder="little").astype(bool)
         for batch in batches:
             keep = on[batch.column(names.index("slot")).to_numpy()]
             yield batch.filter(pa.array(keep if hit else ~keep))
