@@ -35,7 +35,7 @@ def add(name: str, fn: Query, sql: str | None = None) -> None:
 
 def solve(w: Workload, spark: SparkSession, sf: str, *, bins: int = BINS, percent: int | None = None, **options) -> RewriteResult:
     query = w.query(spark, sf)
-    return rewrite_for_coverage(query, [w.constraint(query, percent)], bins=bins, **options)
+    return rewrite_for_coverage(query, increase={w.value: w.percent if percent is None else percent}, bins=bins, **options)
 
 
 def _histogram(w: Workload, spark: SparkSession, sf: str, bins: int = BINS):

@@ -11,7 +11,7 @@ from . import search as S
 from .domain import Axis, attribute_bounds, axes
 from .estimate import BatchScanEstimator, CatalystStatsEstimator, GridEstimator, SampleMatrixEstimator, ScanEstimator, cell_query
 from .measures import relaxation_degree
-from .model import CoverageConstraint, CoverageQuery, check, typed_constant
+from .model import CoverageConstraint, CoverageQuery, check, raised, typed_constant
 
 
 @dataclass
@@ -72,8 +72,9 @@ class RewriteResult:
 
 def rewrite_for_coverage(
     query: CoverageQuery,
-    constraints: list[CoverageConstraint],
+    constraints: list[CoverageConstraint] | None = None,
     *,
+    increase: dict | None = None,
     bins: int = 32,
     method: str = "stepwise",
     order: str = "l2",
@@ -86,7 +87,14 @@ def rewrite_for_coverage(
     repair: bool = False,
     **options,
 ) -> RewriteResult:
-    """Rewrite ``query`` so that all constraints hold, as small as the grid allows."""
+    """Rewrite ``query`` so that all constraints hold, as small as the grid allows.
+
+    Instead of ``constraints``, ``increase`` maps values to the percentage by which their
+    current count is to grow; the counts are the first cell's, so no scan is spent on them."""
+    if (constraints is None) == (increase is None):
+        raise ValueError("give either constraints or an increase")
+    if increase is not None:
+        constraints = [CoverageConstraint(v, 0) for v in increase]
     ax = axes(query, bins, corner, attribute_bounds(query))
     shape = tuple(a.points for a in ax)
     if estimator == "grid" and sample is None:
@@ -96,6 +104,10 @@ def rewrite_for_coverage(
     else:
         counter = {"scan": ScanEstimator, "batch": BatchScanEstimator, "catalyst": CatalystStatsEstimator}[estimator](query, constraints, ax)
     before, now = counter((0,) * len(ax))
+    if increase is not None:
+        exact = isinstance(counter, (GridEstimator, ScanEstimator, BatchScanEstimator))
+        counts = now if exact else query.counts(constraints)[1]
+        constraints = [CoverageConstraint(v, raised(n, p)) for (v, p), n in zip(increase.items(), counts)]
     if check(now, constraints):
         return RewriteResult(query, constraints, ax, "covered", (0,) * len(ax), before, before, now, S.SearchStats(constraints=len(constraints)))
     scale = [a.step for a in ax]

@@ -70,6 +70,15 @@ def test_equality_ranges_and_covered(spark):
     assert rewrite_for_coverage(query, [CoverageConstraint("absent", 1)]).status == "data_infeasible"
 
 
+def test_increase_is_the_constraint_it_stands_for(spark):
+    query = CoverageQuery(typed(spark), [RelaxablePredicate("i", "<", 21.0)], "s")
+    a = rewrite_for_coverage(query, increase={"a": 50}, bins=16)
+    b = rewrite_for_coverage(query, [CoverageConstraint("a", raised(query.counts([CoverageConstraint("a", 0)])[1][0], 50))], bins=16)
+    assert (a.cell, a.constraints) == (b.cell, b.constraints)
+    with pytest.raises(ValueError):
+        rewrite_for_coverage(query)
+
+
 def test_empty_query_has_no_relaxation_degree(spark):
     query = CoverageQuery(typed(spark), [RelaxablePredicate("i", "<", 0.0)], "s")
     assert rewrite_for_coverage(query, [CoverageConstraint("a", 3)], bins=8).relaxation is None
