@@ -22,7 +22,6 @@ from __future__ import annotations
 
 import math
 import re
-from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -37,7 +36,11 @@ from .common import full_text, held_out, written
 MAX_EXAMPLES = 4_000
 MAX_CALIBRATION = 4_000
 MAX_TERMS = 2_048
+#: How far apart a term's shares in the two labels are at least.
+LIFT = 3.0
 BLOCK = 64
+#: Blocks that are opened for a first floor of the k-th cosine.
+HEAD = 2
 NEIGHBOURS = 15
 
 _WORD = re.compile(r"[^\W\d_]+")
@@ -57,22 +60,25 @@ def _forms(word: str) -> list[str]:
 
 
 class Vectors:
-    """Text -> (term numbers, counts) over a fixed vocabulary, with a bounded memo of words."""
+    """Text -> (term numbers, counts) over a fixed vocabulary. A word's first four letters
+    tell whether it can have a term at all, which few words do; those are memoised."""
 
     def __init__(self, vocabulary: dict[str, int]):
         self.vocabulary, self.memo = vocabulary, {}
+        self.heads = {t.removeprefix("^")[:4] for t in vocabulary}
 
     def counts(self, text: str) -> dict[int, int]:
         out: dict[int, int] = {}
-        memo, vocabulary = self.memo, self.vocabulary
-        for word, n in Counter(_WORD.findall(text.lower())).items():
-            ids = memo.get(word)
-            if ids is None:
-                ids = tuple(vocabulary[f] for f in _forms(word) if f in vocabulary)
-                if len(memo) < _KNOWN_LIMIT:
-                    memo[word] = ids
-            for i in ids:
-                out[i] = out.get(i, 0) + n
+        heads, memo, vocabulary = self.heads, self.memo, self.vocabulary
+        for word in _WORD.findall(text.lower()):
+            if word[:4] in heads:
+                ids = memo.get(word)
+                if ids is None:
+                    ids = tuple(vocabulary[f] for f in _forms(word) if f in vocabulary)
+                    if len(memo) < _KNOWN_LIMIT:
+                        memo[word] = ids
+                for i in ids:
+                    out[i] = out.get(i, 0) + 1
         return out
 
 
@@ -120,10 +126,23 @@ class BlockMaxIndex:
         bounds = weights @ self.ceiling[terms]
         # rounding of the bounds must not cut a block that holds a neighbour
         bounds = bounds * (1 + 1e-6) + 1e-9
-        best_p, best_s, floor = np.empty(0, int), np.empty(0), 0.0
-        for b in np.argsort(-bounds, kind="stable"):
-            if bounds[b] <= 1e-9 or (len(best_s) >= k and bounds[b] < floor):
-                break
+        order = np.argsort(-bounds, kind="stable")
+        order = order[bounds[order] > 1e-9]
+        best_p, best_s = self._of_blocks(terms, weights, order[:HEAD])
+        best_p, best_s = _top(best_p, best_s, k)
+        floor = best_s.min() if len(best_s) >= k else 0.0
+        rest = order[HEAD:]
+        rest = rest[bounds[rest] >= floor]
+        if len(rest):
+            some = self._of_blocks if len(rest) <= HEAD else self._of_lists
+            more_p, more_s = some(terms, weights, rest)
+            best_p, best_s = _top(np.concatenate((best_p, more_p)), np.concatenate((best_s, more_s)), k)
+        return best_p, best_s
+
+    def _of_blocks(self, terms: np.ndarray, weights: np.ndarray, blocks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Places and cosines in a few blocks, from the lists' parts there."""
+        places, cosines = [np.empty(0, int)], [np.empty(0)]
+        for b in blocks:
             scores = np.zeros(BLOCK)
             for t, w in zip(terms.tolist(), weights.tolist()):
                 post = self.lists.get(t)
@@ -132,15 +151,30 @@ class BlockMaxIndex:
                     if hi > lo:
                         scores[post[1][lo:hi] - b * BLOCK] += w * post[2][lo:hi]
             some = np.flatnonzero(scores > 0)
-            best_p = np.concatenate((best_p, some + b * BLOCK))
-            best_s = np.concatenate((best_s, scores[some]))
-            if len(best_s) > k:
-                keep = np.lexsort((best_p, -best_s))[:k]
-                best_p, best_s = best_p[keep], best_s[keep]
-            if len(best_s) >= k:
-                floor = best_s.min()
-        keep = np.lexsort((best_p, -best_s))[:k]
-        return best_p[keep], best_s[keep]
+            places.append(some + b * BLOCK)
+            cosines.append(scores[some])
+        return np.concatenate(places), np.concatenate(cosines)
+
+    def _of_lists(self, terms: np.ndarray, weights: np.ndarray, blocks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The same for many blocks: whole lists are added up, other blocks left out."""
+        scores = np.zeros(self.ceiling.shape[1] * BLOCK)
+        for t, w in zip(terms.tolist(), weights.tolist()):
+            post = self.lists.get(t)
+            if post is not None:
+                scores[post[1]] += w * post[2]
+        wanted = np.zeros(self.ceiling.shape[1], bool)
+        wanted[blocks] = True
+        some = np.flatnonzero((scores.reshape(-1, BLOCK) * wanted[:, None]).ravel() > 0)
+        return some, scores[some]
+
+
+def _top(places: np.ndarray, cosines: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    if len(cosines) > k:
+        cut = np.partition(cosines, len(cosines) - k)[len(cosines) - k]
+        near = cosines >= cut
+        places, cosines = places[near], cosines[near]
+    keep = np.lexsort((places, -cosines))[:k]
+    return places[keep], cosines[keep]
 
 
 @dataclass
@@ -205,15 +239,18 @@ def document_frequencies(docs: DataFrame, vocabulary: dict[str, int], text: str
 
 
 def choose_terms(rows: DataFrame, positives: int, negatives: int, most: int = MAX_TERMS) -> dict[str, int]:
-    """The terms whose presence tells the labels apart best (signed root of chi square)."""
+    """The terms whose presence tells the labels apart: shares at least ``LIFT`` apart and
+    surely so (signed root of chi square), the surest first. A larger sample makes smaller
+    differences sure; the lift keeps those out, which say little and occur everywhere."""
     a, b = F.sum("y"), F.sum(1 - F.col("y"))
     counts = rows.groupBy("term").agg(a.alias("a"), b.alias("b")).where(F.col("a") + F.col("b") >= 5)
     n1, n0 = float(max(positives, 1)), float(max(negatives, 1))
-    p, q = F.col("a") / n1, F.col("b") / n0
     mean = (F.col("a") + F.col("b")) / (n1 + n0)
-    z = (p - q) / F.sqrt(mean * (1 - mean) * (1 / n1 + 1 / n0) + 1e-12)
-    top = counts.select("term", z.alias("z")).where(F.abs("z") >= 4).orderBy(F.abs("z").desc(), "term").limit(most)
-    return {r.term: i for i, r in enumerate(top.collect())}
+    z = (F.col("a") / n1 - F.col("b") / n0) / F.sqrt(mean * (1 - mean) * (1 / n1 + 1 / n0) + 1e-12)
+    ratio = (F.col("a") + 0.5) / n1 / ((F.col("b") + 0.5) / n0)
+    telling = (F.abs("z") >= 4) & ((ratio >= LIFT) | (ratio <= 1 / LIFT))
+    top = counts.withColumn("z", z).where(telling).orderBy(F.abs("z").desc(), "term").limit(most)
+    return {r.term: i for i, r in enumerate(top.select("term").collect())}
 
 
 def train(
