@@ -21,7 +21,7 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import by_bitmap, connected_components, full_text, ship, slot, slot_bitmap, written
@@ -124,36 +124,17 @@ def fingerprint_hex(fp: Column) -> Column:
     return F.lower(F.lpad(F.hex(fp), 16, "0"))
 
 
-#: Documents as near-duplicates: words per shingle, least Jaccard similarity, number of
-#: independent fingerprints, and how many more bits each has than a document's number.
-WORDS, SIMILARITY, PRINTS, SPARE_BITS = 5, 0.8, 6, 10
-#: Shingles that fingerprints are made of; shorter ones move less under an edit.
-PRINT_WORDS = 3
-_STREAMS = 3
-
-
-def _wide_print(hashes: np.ndarray) -> bytes:
-    """A majority fingerprint of 192 bits: each 64 from another mix of the same hashes."""
-    out = []
-    for salt in range(_STREAMS):
-        mixed = hashes ^ (hashes >> np.uint64(31))
-        mixed = (mixed + np.uint64(salt)) * np.uint64(0x9FB21C651E98DF25 + 2 * salt)
-        mixed ^= mixed >> np.uint64(28)
-        out.append(majority(mixed).to_bytes(8, "big"))
-    return b"".join(out)
-
-
-def _projections(wide: bytes, bits: int) -> list[int]:
-    """``PRINTS`` fingerprints of ``bits`` bits each; apart while there are enough bits."""
-    line = np.unpackbits(np.frombuffer(wide, np.uint8))
-    line = np.concatenate((line, line))
-    step = len(line) // 2 // PRINTS
-    return [int("".join(map(str, line[i * step : i * step + bits])), 2) for i in range(PRINTS)]
+#: Documents as near-duplicates: words per shingle and least Jaccard similarity.
+WORDS, SIMILARITY = 5, 0.8
+#: Texts (about) whose shingles are counted to put common ones last, and how many of those
+#: are told apart. They steer the work only: any order finds the same pairs.
+ORDER_SAMPLE, ORDER_SHINGLES = 10_000, 100_000
+_SLACK = 1e-9  # against rounding of bounds, on the safe side
 
 
 def shingle_set(text: str, width: int = WORDS) -> np.ndarray:
-    """Sorted distinct 32-bit hashes of the shingles."""
-    return np.unique((shingle_hashes(text, width) >> np.uint64(32)).astype(np.uint32))
+    """Sorted distinct 64-bit hashes of the shingles."""
+    return np.unique(shingle_hashes(text, width))
 
 
 def jaccard(a: np.ndarray, b: np.ndarray) -> float:
@@ -163,83 +144,134 @@ def jaccard(a: np.ndarray, b: np.ndarray) -> float:
     return both / (len(a) + len(b) - both)
 
 
-def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str = "text", id: str = "doc_id") -> DataFrame:
-    """(id, group): documents linked by a Jaccard similarity of ``similarity`` or more on
-    5-word shingles; group is the least id of the component. Texts without words are alike.
-
-    Two such documents differ in a tenth or so of a fingerprint's bits, too many for one
-    fingerprint and a small radius; so there are several independent ones, of as many bits
-    as keep chance meetings rare at the table's size, each ball-hashed at radius 2. All
-    documents with one fingerprint meet their least and greatest id, and only the least
-    emits variants, so that a bucket never holds more than a ball has points. Candidates
-    are verified on their whole texts. Ids are taken to be unique; rows that repeat one
-    stand together.
-    """
-    ship(docs.sparkSession)
-    rows = docs.select(F.coalesce(F.col(id).cast("long"), F.lit(-1)).alias("id"), full_text(text).alias("text"))
-    bits = min(60, max(16, int(np.ceil(np.log2(max(docs.count(), 2)))) + SPARE_BITS))
+def _common_shingles(rows: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles that a sample of the texts repeats, sorted, and their counts there."""
+    share = min(1.0, ORDER_SAMPLE / max(rows.count(), 1))
+    some = rows.where(F.pmod(F.col("mark"), F.lit(1 << 20)) < int(np.ceil(share * (1 << 20))))
 
-    def prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            wide = [_wide_print(shingle_hashes(t, PRINT_WORDS)) for t in batch.column(1).to_pylist()]
-            keys = [_projections(w, bits) for w in wide]
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(wide, pa.binary()), pa.array(keys, pa.list_(pa.int64()))], names=["id", "wide", "keys"]
-            )
-
-    made = written(rows.mapInArrow(prints, "id long, wide binary, keys array<long>"), "prints")
-    member = made.select("id", "wide", F.posexplode("keys").alias("which", "fp"))
-    ends = member.groupBy("which", "fp").agg(
-        F.min(F.struct("id", "wide")).alias("lo"), F.max(F.struct("id", "wide")).alias("hi")
-    )
-    ends = written(ends, "print-groups")
-    in_group = member.join(ends, ["which", "fp"]).select(
-        "id", "wide", F.explode(F.array("lo", "hi")).alias("other")
-    )
-    variants = ends.select(
-        "which", "lo", F.explode(F.array(*[F.col("fp").bitwiseXOR(F.lit(m)) for m in [0, *(1 << b for b in range(bits))]])).alias("variant")
-    )
-    # the bucket's members, at most bits + 1, in id order: each meets the first and the one before
-    bucket = Window.partitionBy("which", "variant").orderBy("lo.id")
-    placed = variants.withColumns({"first": F.first("lo").over(bucket), "before": F.lag("lo").over(bucket)})
-    met = placed.where("before is not null").select(
-        F.col("lo.id").alias("id"), F.col("lo.wide").alias("wide"), F.explode(F.array("first", "before")).alias("other")
-    )
-    apart = sum(
-        F.bit_count(F.conv(F.hex(F.substring("wide", 1 + 4 * i, 4)), 16, 10).cast("long").bitwiseXOR(
-            F.conv(F.hex(F.substring("other.wide", 1 + 4 * i, 4)), 16, 10).cast("long")))
-        for i in range(2 * _STREAMS)
-    )
-    pairs = (
-        in_group.unionByName(met)
-        .where((F.col("other.id") < F.col("id")) | (F.col("other.id") > F.col("id")))
-        .where(apart <= _STREAMS * BITS // 4)
-        .select(F.greatest("id", "other.id").alias("u"), F.least("id", "other.id").alias("v"))
-        .distinct()
-    )
-    pairs = written(pairs, "pairs")
-    ids = pairs.select(F.explode(F.array("u", "v")).alias("id")).distinct()
-    bitmap = slot_bitmap(ids.withColumn("slot", slot(F.col("id"))))
+            sets = [shingle_set(t) for t in set(batch.column(0).to_pylist())]
+            token, n = np.unique(np.concatenate([np.empty(0, np.uint64), *sets]), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(token.view(np.int64)), pa.array(n.astype(np.int64))], names=["token", "n"])
+
+    counts = some.select("text").mapInArrow(work, "token long, n long").groupBy("token").agg(F.sum("n").alias("n"))
+    top = counts.where("n > 1").orderBy(F.desc("n"), "token").limit(ORDER_SHINGLES).toArrow()
+    token, n = top["token"].to_numpy().view(np.uint64), top["n"].to_numpy()
+    order = np.argsort(token)
+    return token[order], n[order]
+
+
+def prefix_shingles(found: np.ndarray, similarity: float, common: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """The first shingles of a set, rare ones before common ones, ties by value: so many
+    that any set similar to it shares one of them and has that one among its own first."""
+    if not len(found):
+        return found
+    keep = len(found) - int(np.ceil(similarity * len(found) - _SLACK)) + 1
+    token, n = common
+    if len(token):
+        at = np.minimum(np.searchsorted(token, found), len(token) - 1)
+        found = found[np.argsort(np.where(token[at] == found, n[at], 0), kind="stable")]
+    return found[:keep]
+
+
+def _verified(pairs: DataFrame, made: DataFrame, rows: DataFrame, similarity: float) -> DataFrame:
+    """Of pairs (u, v) of shingle sets those that are similar, compared whole. The sets are
+    made again from the texts, one text for each set that is in a pair."""
+    keys = written(pairs.select(F.explode(F.array("u", "v")).alias("key")).distinct(), "keys")
+    owners = made.select("key", "mark").join(keys, "key", "left_semi").groupBy("key").agg(F.min("mark").alias("mark"))
+    bitmap = slot_bitmap(owners.select(slot(F.col("mark")).alias("slot")))
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            blobs = [shingle_set(t).tobytes() for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(blobs, pa.binary())], names=["id", "shingles"])
+            found = {set_key(x): x.tobytes() for x in map(shingle_set, set(batch.column(0).to_pylist()))}
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(list(found), pa.int64()), pa.array(list(found.values()), pa.binary())], names=["key", "shingles"]
+            )
 
-    near = by_bitmap(rows.withColumn("slot", slot(F.col("id"))), bitmap).drop("slot")
-    blobs = written(near.mapInArrow(sets, "id long, shingles binary").join(ids, "id", "left_semi"), "shingles")
-    both = pairs.join(blobs.select(F.col("id").alias("u"), F.col("shingles").alias("a")), "u").join(
-        blobs.select(F.col("id").alias("v"), F.col("shingles").alias("b")), "v"
+    near = by_bitmap(rows.select("text", slot(F.col("mark")).alias("slot")), bitmap)
+    blobs = near.select("text").mapInArrow(sets, "key long, shingles binary").join(keys, "key", "left_semi")
+    blobs = written(blobs.groupBy("key").agg(F.first("shingles").alias("shingles")), "shingles")
+    both = pairs.join(blobs.select(F.col("key").alias("u"), F.col("shingles").alias("a")), "u").join(
+        blobs.select(F.col("key").alias("v"), F.col("shingles").alias("b")), "v"
     )
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            read = lambda c: [np.frombuffer(x, np.uint32) for x in c.to_pylist()]
+            read = lambda c: [np.frombuffer(x, np.uint64) for x in c.to_pylist()]
             good = [jaccard(a, b) >= similarity for a, b in zip(read(batch.column(2)), read(batch.column(3)))]
             yield batch.select([0, 1]).filter(pa.array(good, pa.bool_()))
 
-    links = both.select("u", "v", "a", "b").mapInArrow(verify, "u long, v long")
-    roots = connected_components(links)
-    return made.select("id").join(roots.withColumnRenamed("node", "id"), "id", "left").select(
-        "id", F.coalesce("root", "id").alias("group")
+    return written(both.select("u", "v", "a", "b").mapInArrow(verify, "u long, v long"), "links")
+
+
+def set_key(found: np.ndarray) -> int:
+    """A shingle set's hash as a signed long; texts with equal sets are one node."""
+    return _signed(xxhash.xxh64_intdigest(found.tobytes(), 42))
+
+
+def _set_components(made: DataFrame, rows: DataFrame, similarity: float) -> DataFrame:
+    """(node, root) of the shingle sets (key, size, tokens) that have a similar one."""
+    posts = made.select("key", "size", F.posexplode("tokens").alias("place", "token"))
+    least = posts.groupBy("token").agg(F.min("key").alias("least"), F.max("key").alias("most")).where("least < most")
+    shared = written(posts.join(written(least, "shared").select("token", "least"), "token"), "shared-shingles")
+    # round one, a star per shingle: of a group of near copies nearly all are linked by it
+    star = written(shared.where("key > least").select(F.col("key").alias("u"), F.col("least").alias("v")).distinct(), "pairs")
+    linked = connected_components(_verified(star, made, rows, similarity))
+    # round two, every pair that shares a shingle and is not connected yet; only parts of
+    # different components meet, so a component's size is never squared
+    placed = shared.drop("least").join(linked.withColumnRenamed("node", "key"), "key", "left")
+    placed = written(placed.select("token", "key", "size", "place", F.coalesce("root", "key").alias("part")).distinct(), "placed")
+    parts = placed.select("token", "part").distinct()
+    mixed = parts.groupBy("token").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("token")
+    parts = written(parts.join(mixed, "token", "left_semi"), "parts")
+    meet = parts.withColumnRenamed("part", "p").join(parts.withColumnRenamed("part", "q"), "token").where("p < q")
+    side = lambda part, *names: placed.select("token", *(F.col(a).alias(b) for a, b in zip(("part", "key", "size", "place"), (part, *names))))
+    met = meet.join(side("p", "u", "nu", "iu"), ["token", "p"]).join(side("q", "v", "nv", "iv"), ["token", "q"])
+    # of two similar sets no one is much larger, and after the first shingle they share both have enough left
+    rest = F.least(F.col("nu") - F.col("iu"), F.col("nv") - F.col("iv"))
+    met = met.where(
+        (F.least("nu", "nv") >= similarity * F.greatest("nu", "nv") - _SLACK)
+        & (rest >= similarity / (1 + similarity) * (F.col("nu") + F.col("nv")) - _SLACK)
     )
+    pairs = met.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
+    pairs = written(pairs.join(star, ["u", "v"], "left_anti"), "pairs")
+    more = _verified(pairs, made, rows, similarity)
+    return connected_components(linked.select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(more))
+
+
+def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str = "text", id: str = "doc_id") -> DataFrame:
+    """(id, group): documents linked by a Jaccard similarity of ``similarity`` or more on
+    5-word shingles; group is the least id of the component. Texts without words are alike.
+
+    The groups are exact at any size of the table. Texts with equal shingle sets are one
+    node. Two similar sets share a shingle of their prefixes (a fifth of a set, the rarest
+    first), so a join on prefix shingles meets every similar pair; all that it meets and
+    that is not connected by then is compared whole.
+    """
+    ship(docs.sparkSession)
+    rows = docs.select(
+        F.coalesce(F.col(id).cast("long"), F.lit(-1)).alias("id"), full_text(text).alias("text"), F.xxhash64(full_text(text)).alias("mark")
+    )
+    held = docs.sparkSession.sparkContext.broadcast(_common_shingles(rows))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [shingle_set(t) for t in batch.column(1).to_pylist()]
+            tokens = [prefix_shingles(x, similarity, held.value).view(np.int64) for x in sets]
+            yield pa.RecordBatch.from_arrays(
+                [
+                    batch.column(0),
+                    batch.column(2),
+                    pa.array([set_key(x) for x in sets], pa.int64()),
+                    pa.array([len(x) for x in sets], pa.int32()),
+                    pa.array(tokens, pa.list_(pa.int64())),
+                ],
+                names=["id", "mark", "key", "size", "tokens"],
+            )
+
+    made = written(rows.mapInArrow(work, "id long, mark long, key long, size int, tokens array<long>"), "prefixes")
+    roots = _set_components(made, rows, similarity)
+    placed = made.select("id", "key").join(roots.withColumnRenamed("node", "key"), "key", "left")
+    placed = written(placed.select("id", F.coalesce("root", "key").alias("root")), "placed")
+    return placed.join(placed.groupBy("root").agg(F.min("id").alias("group")), "root").select("id", "group")

@@ -64,3 +64,14 @@ def test_empty_table_and_radius(spark):
     assert simhash.near_duplicates(docs).collect() == []
     with pytest.raises(ValueError):
         simhash.fingerprint_links(docs, 3)
+
+
+def test_similar_documents_behind_one_fingerprint(spark):
+    r = random.Random(5)
+    some = lambda n: " ".join(f"w{r.randrange(10**6)}" for _ in range(n))
+    hot = "again and again the same " * 300
+    twin = some(60)
+    texts = [hot + some(60), hot + twin, hot + twin + " edited", hot + some(60), hot + some(60)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {x.id: x.group for x in simhash.similar_documents(docs).collect()}
+    assert got == {0: 0, 1: 1, 2: 1, 3: 3, 4: 4}
