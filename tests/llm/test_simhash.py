@@ -75,3 +75,19 @@ def test_similar_documents_behind_one_fingerprint(spark):
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = {x.id: x.group for x in simhash.similar_documents(docs).collect()}
     assert got == {0: 0, 1: 1, 2: 1, 3: 3, 4: 4}
+
+
+def test_pairs_just_above_the_similarity_at_a_large_table_size(spark, monkeypatch):
+    r = random.Random(6)
+    rows = []
+    for g in range(100):
+        words = [f"w{r.randrange(10**6)}" for _ in range(150)]
+        first = near = " ".join(words)
+        while simhash.jaccard(simhash.shingle_set(first), simhash.shingle_set(" ".join(words))) >= 0.8:
+            near = " ".join(words)
+            words[r.randrange(len(words))] = f"edit{r.randrange(10**6)}"
+        rows += [(2 * g, first), (2 * g + 1, near)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    monkeypatch.setattr(type(docs), "count", lambda self: 12_000_000)
+    got = {x.id: x.group for x in simhash.similar_documents(docs).collect()}
+    assert got == {i: i - i % 2 for i, _ in rows}
