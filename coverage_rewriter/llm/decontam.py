@@ -141,12 +141,14 @@ def contamination(
     item_text: str = "text",
     item_id: str = "item_id",
     block_windows: int = BLOCK_WINDOWS,
+    marked: bool = False,
 ) -> DataFrame:
     """(id, n_words, starts, ends, items): merged word spans of ``docs`` that benchmark
     windows cover, and the ids of the items whose windows occur.
 
     With more than ``block_windows`` windows the documents are read once per block and
     the blocks' findings meet by document; equal rows then come back as often as given.
+    With ``marked`` the text's xxhash64 comes along as ``mark``.
     """
     ship(docs.sparkSession)
     items = benchmark.select(F.col(item_id).cast("long"), F.col(item_text))
@@ -163,7 +165,7 @@ def contamination(
         part = _block(docs, prefix_index(windows, counts), text, id)
         out = part if out is None else out.unionByName(part)
     if len(blocks) == 1:
-        return out.drop("mark")
+        return out if marked else out.drop("mark")
     passes = len(blocks)
     wide = pa.list_(pa.int64())
 
@@ -179,12 +181,14 @@ def contamination(
                 "starts": pa.array([[a for a, _ in spans]] * copies, wide),
                 "ends": pa.array([[b for _, b in spans]] * copies, wide),
                 "items": pa.array([owners] * copies, wide),
+                "mark": found["mark"].slice(0, copies),
             }
         )
 
-    return out.groupBy("id", "mark").applyInArrow(
-        join, "id long, n_words long, starts array<long>, ends array<long>, items array<long>"
+    out = out.groupBy("id", "mark").applyInArrow(
+        join, "id long, n_words long, starts array<long>, ends array<long>, items array<long>, mark long"
     )
+    return out if marked else out.drop("mark")
 
 
 def digest(found: DataFrame) -> DataFrame:

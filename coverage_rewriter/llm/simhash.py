@@ -241,8 +241,10 @@ def _set_components(made: DataFrame, rows: DataFrame, similarity: float) -> Data
 
 
 def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str = "text", id: str = "doc_id") -> DataFrame:
-    """(id, group): documents linked by a Jaccard similarity of ``similarity`` or more on
-    5-word shingles; group is the least id of the component. Texts without words are alike.
+    """(id, mark, group, first): documents linked by a Jaccard similarity of ``similarity``
+    or more on 5-word shingles; group is the least id of the component, null before all.
+    Texts without words are alike. ``mark`` is the text's hash, so that rows which share an
+    id, or have none, stand apart; ``first`` tells the component's least (id, mark).
 
     The groups are exact at any size of the table. Texts with equal shingle sets are one
     node. Two similar sets share a shingle of their prefixes (a fifth of a set, the rarest
@@ -251,7 +253,7 @@ def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str
     """
     ship(docs.sparkSession)
     rows = docs.select(
-        F.coalesce(F.col(id).cast("long"), F.lit(-1)).alias("id"), full_text(text).alias("text"), F.xxhash64(full_text(text)).alias("mark")
+        F.col(id).cast("long").alias("id"), full_text(text).alias("text"), F.xxhash64(full_text(text)).alias("mark")
     )
     held = docs.sparkSession.sparkContext.broadcast(_common_shingles(rows))
 
@@ -272,6 +274,8 @@ def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str
 
     made = written(rows.mapInArrow(work, "id long, mark long, key long, size int, tokens array<long>"), "prefixes")
     roots = _set_components(made, rows, similarity)
-    placed = made.select("id", "key").join(roots.withColumnRenamed("node", "key"), "key", "left")
-    placed = written(placed.select("id", F.coalesce("root", "key").alias("root")), "placed")
-    return placed.join(placed.groupBy("root").agg(F.min("id").alias("group")), "root").select("id", "group")
+    placed = made.select("id", "mark", "key").join(roots.withColumnRenamed("node", "key"), "key", "left")
+    placed = written(placed.select("id", "mark", F.coalesce("root", "key").alias("root")), "placed")
+    order = F.struct(F.col("id").isNotNull().alias("known"), "id", "mark")
+    heads = placed.groupBy("root").agg(F.min(order).alias("head"))
+    return placed.join(heads, "root").select("id", "mark", F.col("head.id").alias("group"), (order == F.col("head")).alias("first"))

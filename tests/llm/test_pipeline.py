@@ -71,3 +71,17 @@ def test_pipeline_on_a_small_table(spark, tmp_path):
     assert set(kept["packing"]) == clean
     again = {x.doc_id for x in P.run(spark, here).collect()}
     assert again == clean
+
+
+def test_null_and_repeated_ids_lose_only_their_own_texts(spark, tmp_path):
+    import corpus_pipeline as P
+
+    r = random.Random(3)
+    a, b, c, d, e, leak = (make(r, 80) for _ in range(6))
+    rows = [(None, a), (None, b), (1, c), (2, c + " more"), (2, d), (2, d), (2, e), (None, leak), (7, leak[:300]), (7, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = P.keep_one_of_similar(spark, docs, "").collect()
+    assert sorted(x.text or "" for x in kept) == sorted([a, b, c, d, e, leak, leak[:300], ""])
+    spark.createDataFrame([(1, leak)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    clean = P.drop_benchmark_passages(spark, docs, f"file://{tmp_path}").collect()
+    assert sorted(x.text or "" for x in clean) == sorted([a, b, c, c + " more", d, d, e, ""])
