@@ -14,6 +14,10 @@ longest-common-prefix interval: the occurrences of one repeated run. The occurre
 comes first in corpus order (doc_id, then place) stays; the lines of the later ones go.
 Runs that overlap join, so of a longer maximal run all lines of later copies go.
 
+Where ``min_words`` is given, a repeated line of so many words is a run by itself, but a
+text that is that one line is left alone while the line's first occurrence is a whole text
+too: then it is a copy of a document, which is for document dedup to find.
+
 Null texts have no lines and come back null; an empty text is one empty line. Rows that
 repeat both doc_id and text are one document listed twice: both come back alike. Rows that
 share a doc_id with different texts count as documents of their own, ordered by text
@@ -88,10 +92,36 @@ def suffix_ranks(lines: DataFrame, depth: int) -> DataFrame:
     return now
 
 
-def repeated_lines(docs: DataFrame, min_lines: int = MIN_LINES, text: str = "text", id: str = "doc_id") -> DataFrame:
-    """(doc, mark, at, kept): every line of a repeated run of ``min_lines``; ``kept`` tells
-    whether some occurrence that covers it is no later copy only. Lines with ``kept``
-    false are the ones to delete."""
+def _long_lines(docs: DataFrame, min_words: int, text: str, id: str) -> DataFrame:
+    """(doc, mark, at, late): lines of ``min_words`` words or more that occur twice."""
+    lines = F.transform(
+        _lines(F.col("text")),
+        lambda x, i: F.when(
+            # so many words have as many letters and the gaps between them
+            (F.length(x) >= 2 * min_words - 1) & (F.size(F.split(F.trim(F.regexp_replace(x, r"\s+", " ")), " ")) >= min_words),
+            F.struct(i.alias("at"), F.xxhash64(x).alias("a"), F.xxhash64(F.lit(1), x).alias("b")),
+        ),
+    )
+    rows = docs.select(F.col(id).cast("long").alias("doc"), F.col(text).alias("text")).where(F.col("text").isNotNull())
+    held = rows.select(
+        "doc", _text_mark(F.col("text")).alias("mark"), (F.size(_lines(F.col("text"))) == 1).alias("whole"),
+        F.explode(F.filter(lines, lambda x: x.isNotNull())).alias("line"),
+    )
+    long = written(held.select("doc", "mark", "whole", "line.*").distinct(), "long-lines")
+    order = F.struct(F.col("doc").isNotNull().alias("known"), "doc", "mark", "at", "whole")
+    first = long.groupBy("a", "b").agg(F.min(order).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    met = long.join(written(first, "long-firsts"), ["a", "b"])
+    copy = F.col("whole") & F.col("first.whole")
+    return met.select("doc", "mark", "at", ((order != F.col("first")) & ~copy).alias("late"))
+
+
+def repeated_lines(
+    docs: DataFrame, min_lines: int = MIN_LINES, text: str = "text", id: str = "doc_id", min_words: int | None = None
+) -> DataFrame:
+    """(doc, mark, at, kept): every line of a repeated run of ``min_lines``, and with
+    ``min_words`` every repeated line of that many words; ``kept`` tells whether no
+    occurrence that covers it is a later copy. Lines with ``kept`` false are the ones to
+    delete."""
     if min_lines < 1:
         raise ValueError("min_lines must be at least 1")
     lines = written(line_ids(docs, text, id), "lines")
@@ -103,6 +133,8 @@ def repeated_lines(docs: DataFrame, min_lines: int = MIN_LINES, text: str = "tex
     first = written(ranks.groupBy("rank").agg(F.min(order).alias("first")), "intervals")
     later = ranks.join(first, "rank").withColumn("late", order != F.col("first"))
     covered = later.select("doc", "mark", F.explode(F.sequence("at", F.col("at") + (min_lines - 1))).alias("at"), "late")
+    if min_words is not None:
+        covered = covered.unionByName(_long_lines(docs, min_words, text, id))
     return covered.groupBy("doc", "mark", "at").agg((~F.max("late")).alias("kept"))
 
 
@@ -116,11 +148,13 @@ def maximal_runs(docs: DataFrame, min_lines: int = MIN_LINES, text: str = "text"
     return runs.agg(F.min("at").alias("start"), (F.max("at") + 1).alias("end")).select("doc", "mark", "start", "end", (~F.col("kept")).alias("later"))
 
 
-def dedup(docs: DataFrame, min_lines: int = MIN_LINES, text: str = "text", id: str = "doc_id") -> DataFrame:
+def dedup(
+    docs: DataFrame, min_lines: int = MIN_LINES, text: str = "text", id: str = "doc_id", min_words: int | None = None
+) -> DataFrame:
     """``docs`` with ``text`` less the later copies of repeated line runs, and with
     ``__n_lines`` and ``__n_removed``. A text that loses all its lines becomes empty."""
     gone = (
-        repeated_lines(docs, min_lines, text, id)
+        repeated_lines(docs, min_lines, text, id, min_words)
         .where(~F.col("kept"))
         .groupBy("doc", "mark")
         .agg(F.collect_list("at").alias("__gone"))

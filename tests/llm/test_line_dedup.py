@@ -69,3 +69,13 @@ def test_maximal_runs(spark):
     docs = spark.createDataFrame([(1, "a\nb\nc\nx"), (2, "y\na\nb\nc\nz\nb\nc")], "doc_id long, text string")
     got = {(r.doc, r.start, r.end, r.later) for r in L.maximal_runs(docs).collect()}
     assert got == {(1, 0, 3, False), (2, 1, 4, True), (2, 5, 7, True)}
+
+
+def test_a_long_line_is_a_run_by_itself(spark):
+    long, short = " ".join(f"w{k}" for k in range(50)), " ".join(f"w{k}" for k in range(49))
+    alone = "alone " + long
+    given = [(1, f"a\n{long}\nb\n{short}"), (2, f"c\n{long}\nd\n{short}"), (3, long), (4, alone), (5, alone), (6, f"e\n{alone}\nf\n{long}"), (None, f"g\n {short}")]
+    docs = spark.createDataFrame(given, "doc_id long, text string")
+    got = {r.doc_id: r.text for r in L.dedup(docs, min_words=50).collect()}
+    assert got == {None: f"g\n {short}", 1: given[0][1], 2: f"c\nd\n{short}", 3: "", 4: alone, 5: alone, 6: "e\nf"}
+    assert {r.doc_id: r.text for r in L.dedup(docs).collect()} == dict(given)
