@@ -32,33 +32,47 @@ def axis_value(df: DataFrame, expr: str) -> Column:
     return column.cast("double")
 
 
-def entry_index(value: Column, op: str, start: float, step: float, points: int, open_end: bool = False) -> Column:
-    """Least i in 0..points-1 for which ``value op start ± step * i`` holds; null if none.
+def entry_guess(value: Column, op: str, start: float, step: float, points: int) -> Column:
+    """Where the closed form puts a value: no later than its entry index and at most two
+    places before it; ``points`` if no threshold takes it. Null for null."""
+    if step <= 0:
+        guess = F.lit(0)
+    else:
+        sign = 1.0 if op in ("<", "<=") else -1.0
+        steps = F.ceil((value - F.lit(start)) * F.lit(sign) / F.lit(step))
+        # clamped before the subtraction, which infinite values would overflow
+        guess = F.least(F.greatest(steps, F.lit(1)), F.lit(points + 1)) - 1
+    if op in ("<", "<="):  # NaN is above every number: an upper bound never takes it, a lower one at once
+        guess = F.when(F.isnan(value), F.lit(points)).otherwise(guess)
+    return F.when(value.isNotNull(), guess).cast("int")
 
-    A closed form gives the neighbourhood; the thresholds themselves decide, computed with
-    the operations and order that the search and the oracle use, so values that stand on a
-    threshold fall on the right side. With ``open_end`` the last index takes every value."""
-    upper = op in ("<", "<=")
-    sign = 1.0 if upper else -1.0
 
-    def accepts(i: Column) -> Column:
-        at = F.lit(start) + F.lit(sign * step) * i.cast("double")
-        return {"<": value < at, "<=": value <= at, ">": value > at, ">=": value >= at}[op]
+def entry_settled(value: Column, guess: Column, op: str, start: float, step: float, points: int) -> Column:
+    """The entry index from the guess: one place on for each of the next two thresholds that
+    rejects the value, computed with the operations and order that the search and the
+    oracle use, so values that stand on a threshold fall on the right side. ``points`` or
+    more if none takes it."""
+    signed = step if op in ("<", "<=") else -step
 
-    last = F.lit(points - 1)
-    if step > 0:
-        steps = F.ceil((value - F.lit(start)) * F.lit(sign) / F.lit(step))
-        near = F.least(F.greatest(steps - 1, F.lit(0)), F.lit(points)).cast("int")
-        found = F.when(accepts(F.lit(0)), F.lit(0))
-        for k in range(3):
-            found = found.when((near + k <= last) & accepts(near + k), near + k)
-        # NaN has no neighbourhood: an upper bound never takes it, a lower one did at index 0
-        found = F.when(F.isnan(value), F.when(accepts(F.lit(0)), F.lit(0))).otherwise(found)
-    else:
-        found = F.when(accepts(F.lit(0)), F.lit(0))
+    def rejects(i: Column) -> Column:
+        at = F.lit(start) + F.lit(signed) * i.cast("double")
+        return {"<": value >= at, "<=": value > at, ">": value <= at, ">=": value < at}[op].cast("int")
+
+    if step <= 0:
+        return F.when(rejects(F.lit(0)) == 1, F.lit(points)).otherwise(guess)
+    return guess + rejects(guess) + rejects(guess + 1)
+
+
+def entry_index(value: Column, op: str, start: float, step: float, points: int, open_end: bool = False) -> Column:
+    """Least i in 0..points-1 for which ``value op start ± step * i`` holds; null if none.
+    With ``open_end`` the last index takes every value.
+
+    One expression; where it is counted over a table, ``entry_rows`` stages its parts as
+    columns, which keeps the generated code short enough for the JIT compiler."""
+    found = entry_settled(value, entry_guess(value, op, start, step, points), op, start, step, points)
     if open_end:
-        found = F.when(value.isNotNull(), F.coalesce(found, last))
-    return found.cast("int")
+        return F.when(value.isNotNull(), F.least(found, F.lit(points - 1)))
+    return F.when(found < points, found)
 
 
 def entry_index_by_count(value: Column, op: str, thresholds: list[float]) -> Column:

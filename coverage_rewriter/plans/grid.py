@@ -16,7 +16,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.columns import entry_index, pack_cell, unpack_cell
+from ..functions.columns import entry_guess, entry_settled, pack_cell, unpack_cell
 from .domain import Axis
 from .model import CoverageConstraint, CoverageQuery, typed_constant
 
@@ -33,22 +33,27 @@ def count_names(t: int) -> list[str]:
 
 
 def entry_rows(query: CoverageQuery, axes: list[Axis]) -> DataFrame:
-    """The base's rows that some candidate accepts, with their entry indexes b1..bd."""
+    """The base's rows that some candidate accepts, with their entry indexes b1..bd.
+
+    Values, guesses and indexes are columns of three projections: each is computed once,
+    and the method that Spark generates stays below the size that the JIT compiler takes."""
     base = query.base
-    if all(not a.open_end for a in axes):
-        for a in axes:
+    names = index_names(len(axes))
+    values, guesses = [f"v_{n}" for n in names], [f"g_{n}" for n in names]
+    for a in axes:
+        if not a.open_end:
             # an entry index is opaque to the scan; the loosest candidate in the column's type is not
             kind = base.select(F.expr(a.predicate.expr)).schema[0].dataType
             op, constant = typed_constant(kind, a.predicate.op, a.threshold(a.points - 1))
             base = base.where(F.expr(f"({a.predicate.expr}) {op} {constant}"))
-    indexed = base.select(
-        F.col(query.sensitive).alias("s"),
-        *[
-            entry_index(a.predicate.axis(base), a.predicate.op, a.predicate.value, a.step, a.points, a.open_end).alias(n)
-            for a, n in zip(axes, index_names(len(axes)))
-        ],
-    )
-    return indexed.where(reduce(lambda x, y: x & y, [F.col(n).isNotNull() for n in index_names(len(axes))]))
+    rows = base.select(F.col(query.sensitive).alias("s"), *[a.predicate.axis(base).alias(v) for a, v in zip(axes, values)])
+    # what the loosest candidate takes has an index, so none is left to filter by
+    loosest = [F.col(v).isNotNull() if a.open_end else a.predicate.test(F.col(v), a.threshold(a.points - 1)) for a, v in zip(axes, values)]
+    rows = rows.where(reduce(lambda x, y: x & y, loosest))
+    place = [(F.col(v), a.predicate.op, a.predicate.value, a.step, a.points) for a, v in zip(axes, values)]
+    rows = rows.select("s", *values, *[entry_guess(*p).alias(g) for p, g in zip(place, guesses)])
+    settled = [entry_settled(v, F.col(g), *rest) for (v, *rest), g in zip(place, guesses)]
+    return rows.select("s", *[F.least(i, F.lit(a.points - 1)).cast("int").alias(n) for i, a, n in zip(settled, axes, names)])
 
 
 def grid_histogram(query: CoverageQuery, constraints: list[CoverageConstraint], axes: list[Axis]) -> DataFrame:

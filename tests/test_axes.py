@@ -161,3 +161,19 @@ def test_histogram_plan_reads_little(spark):
     assert plan.count("Scan parquet") >= 1 and plan.count("Exchange hashpartitioning") == 1
     assert "ReadSchema: struct<l_quantity:double,l_extendedprice:double,l_returnflag:string>" in plan
     assert "GreaterThan(l_quantity" in plan and "GreaterThan(l_extendedprice" in plan
+
+
+def test_histogram_code_is_short_enough_for_the_jit(spark):
+    from coverage_rewriter.plans.grid import grid_histogram
+    from coverage_rewriter.workloads import WORKLOADS
+
+    query = WORKLOADS["w4"].query(spark, "/root/testdata/sf0.001")
+    adaptive = spark.conf.get("spark.sql.adaptive.enabled")
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        plan = grid_histogram(query, [CoverageConstraint("R", 0)], axes(query, 32))._jdf.queryExecution().executedPlan()
+        parts = getattr(getattr(spark._jvm.org.apache.spark.sql.execution.debug, "package$"), "MODULE$").codegenStringSeq(plan)
+    finally:
+        spark.conf.set("spark.sql.adaptive.enabled", adaptive)
+    # the compiler leaves methods of more than 8000 bytes to the interpreter
+    assert 0 < max(parts.apply(i)._3().maxMethodCodeSize() for i in range(parts.size())) < 8000
