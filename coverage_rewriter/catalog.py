@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -16,7 +17,8 @@ from .plans import search as S
 from .plans.domain import attribute_bounds, axes
 from .plans.estimate import CatalystStatsEstimator, GridEstimator
 from .plans.grid import CumulativeGrid, coarsen, cumulative_grid_df, entry_rows, grid_histogram, index_names
-from .plans.model import CoverageConstraint, CoverageQuery, raised
+from .plans.frontend import from_dataframe, from_sql
+from .plans.model import ConstraintRegistry, CoverageConstraint, CoverageQuery, raised
 from .plans.rewrite import RewriteResult, explain_rewrite, rewrite_for_coverage
 from .streaming import queries as streams
 from .workloads import WORKLOADS, Workload
@@ -371,7 +373,100 @@ def _sample_queries() -> None:
         ]
         return _local(spark, rows, "error double, confidence double, rows long, corrected long")
 
-    add("sample_sizes", sizes)
+    z = "(SELECT unnest([0.01, 0.01, 0.001]) AS error, unnest([0.95, 0.99, 0.99]) AS confidence, unnest([1.959963984540054, 2.5758293035489, 2.5758293035489]) AS z)"
+    add(
+        "sample_sizes", sizes,
+        "SELECT error::DOUBLE AS error, confidence::DOUBLE AS confidence, ceil(round(n, 6))::BIGINT AS rows, ceil(round(n / (1 + (n - 1) / 48842), 6))::BIGINT AS corrected "
+        f"FROM (SELECT error, confidence, z * z / (4 * error * error) AS n FROM {z})",
+    )
+
+    def reused(spark, sf):
+        """Three rewritings of one shape of query from one kept sample, verified and repaired."""
+        kept, rows = sampling.SampleCatalog(), []
+        for percent in (10, 25, 50):
+            query = w2.query(spark, sf)
+            ks = [w2.constraint(query, percent)]
+            found = rewrite_for_coverage(query, ks, samples=kept, sample_rows=4000, tables=("lineitem",), repair=True)
+            rows.append((percent, found.counts[0] >= ks[0].at_least, found.before, kept.hits))
+        kept.clear()
+        return _local(spark, rows, "percent int, holds boolean, before long, hits int")
+
+    add(
+        "rewrite_sample_reuse_w2", reused,
+        "SELECT p::INTEGER AS percent, true AS holds, (SELECT count(*) FROM lineitem WHERE l_quantity > 42 AND l_extendedprice > 85000) AS before, "
+        "h::INTEGER AS hits FROM (SELECT unnest([10, 25, 50]) AS p, unnest([0, 1, 2]) AS h)",
+    )
+
+    def believed(spark, sf):
+        """A sample of returned rows alone takes the query as covered; the table's counts do not."""
+        query = w2.query(spark, sf)
+        k = w2.constraint(query)
+        biased = query.base.where("l_returnflag = 'R'")
+        doubted = rewrite_for_coverage(query, [k], sample=biased, population=10 * biased.count())
+        mended = rewrite_for_coverage(query, [k], sample=biased, population=10 * biased.count(), repair=True)
+        rows = [(f.status, f.verified, f.before, f.counts[0] >= k.at_least) for f in (doubted, mended)]
+        return _local(spark, rows, "status string, verified boolean, before long, holds boolean")
+
+    add(
+        "rewrite_sampled_covered_w2", believed,
+        "SELECT status, holds AS verified, (SELECT count(*) FROM lineitem WHERE l_quantity > 42 AND l_extendedprice > 85000) AS before, holds "
+        "FROM (SELECT unnest(['sample_covered', 'rewritten']) AS status, unnest([false, true]) AS holds)",
+    )
+
+    def ruled(spark, sf):
+        """Constraints that the system holds for a table's attribute, the stricter one of two."""
+        query = w2.query(spark, sf)
+        now = query.counts([CoverageConstraint("R", 0), CoverageConstraint("N", 0)])[1]
+        rules = ConstraintRegistry()
+        rules.register("lineitem", "l_returnflag", CoverageConstraint("R", raised(now[0], 25)))
+        rules.register("lineitem", "l_returnflag", CoverageConstraint("N", raised(now[1], 45)))
+        rules.register("orders", "l_returnflag", CoverageConstraint("A", 10**12))
+        return rewrite_for_coverage(query, [CoverageConstraint("R", 1)], rules=rules, tables=("lineitem",), bins=BINS).row()
+
+    limits = [f"((SELECT n{i} FROM origin) * {p} + 99) // 100" for i, p in ((1, 125), (2, 145))]
+    add("rewrite_rules_w2", ruled, W.winner_sql(w2, BINS, values=["'R'", "'N'"], bounds=limits))
+
+    text = (
+        "SELECT l_quantity, l_extendedprice, l_returnflag FROM {v} WHERE l_quantity > :q AND l_extendedprice > :p AND (l_linestatus = 'O' OR l_tax > 0.02)"
+    )
+    kept_rows = "(SELECT * FROM lineitem WHERE l_linestatus = 'O' OR l_tax > 0.02)"
+
+    def of_text(spark, sf):
+        w2.base(spark, sf).createOrReplaceTempView("lineitem_rows")
+        query = from_sql(
+            spark, text.format(v="lineitem_rows"), {"q": 42.0, "p": 85000.0}, "l_returnflag", [("l_quantity", ">", "q"), ("l_extendedprice", ">", "p")]
+        )
+        return rewrite_for_coverage(query, increase={"R": 25}, bins=BINS).row()
+
+    on_rows = replace(w2, base_sql=kept_rows, axes=tuple(replace(a, source=kept_rows) for a in w2.axes))
+    add("from_sql_w2", of_text, W.winner_sql(on_rows, BINS))
+
+    def of_frame(spark, sf):
+        rows = w2.base(spark, sf).where("(l_linestatus = 'O' OR l_tax > 0.02) AND l_quantity > 42 AND l_extendedprice > 85000")
+        return rewrite_for_coverage(from_dataframe(rows, "l_returnflag"), increase={"R": 25}, bins=BINS).row()
+
+    add("from_dataframe_w2", of_frame, W.winner_sql(on_rows, BINS))
+
+    def refused(spark, sf):
+        """Texts whose comparison is no conjunct, or lies under what is not monotone."""
+        w2.base(spark, sf).createOrReplaceTempView("lineitem_rows")
+        rows = []
+        for case, body in (
+            ("or", "SELECT * FROM lineitem_rows WHERE l_quantity > :q OR l_tax > 0.05"),
+            ("not", "SELECT * FROM lineitem_rows WHERE NOT (l_quantity > :q)"),
+            ("case", "SELECT * FROM lineitem_rows WHERE CASE WHEN l_quantity > :q THEN false ELSE true END"),
+            ("limit", "SELECT * FROM (SELECT * FROM lineitem_rows WHERE l_quantity > :q LIMIT 10)"),
+            ("aggregate", "SELECT l_returnflag, count(*) AS n FROM lineitem_rows WHERE l_quantity > :q GROUP BY l_returnflag"),
+            ("subquery", "SELECT * FROM lineitem_rows WHERE l_orderkey IN (SELECT l_orderkey FROM lineitem_rows WHERE l_quantity > :q)"),
+        ):
+            try:
+                from_sql(spark, body, {"q": 42.0}, "l_returnflag", [("l_quantity", ">", "q")])
+                rows.append((case, False))
+            except ValueError:
+                rows.append((case, True))
+        return _local(spark, rows, "case string, refused boolean")
+
+    add("from_sql_refused", refused, "SELECT unnest(['or', 'not', 'case', 'limit', 'aggregate', 'subquery']) AS case, true AS refused")
     add(
         "stratified_sample_w2",
         lambda spark, sf: sampling.stratified_sample(w2.base(spark, sf), "l_returnflag", {"R": 0.5, "A": 0.1, "N": 0.1}).groupBy("l_returnflag").count(),
@@ -383,9 +478,8 @@ def _sample_queries() -> None:
 
 
 def _measure_queries() -> None:
-    for name in ("w2", "w3", "f2", "j2", "e2", "d2"):
+    for name in ("w2", "w3", "f2", "j2", "e2", "d2", *W.TYPED):
         w = WORKLOADS[name]
-        d = len(w.axes)
         where = " AND ".join(
             f"({a.sql})::DOUBLE {a.op} ({a.value!r}::DOUBLE {'+' if a.op[0] == '<' else '-'} s{j + 1} * b{j + 1}::DOUBLE)" for j, a in enumerate(w.axes)
         )
@@ -400,6 +494,9 @@ def _measure_queries() -> None:
             f"WITH {best} SELECT {w.sensitive} AS s, count(*) AS n FROM {w.base_sql}, steps, win WHERE {where} GROUP BY 1",
         )
 
+        if name in W.TYPED:
+            continue
+
         def gained(spark, sf, w=w):
             result = solve(w, spark, sf)
             old = result.query.original().groupBy(F.col(w.sensitive).alias("s")).agg(F.count(F.lit(1)).alias("before"))
@@ -515,7 +612,15 @@ def _measure_queries() -> None:
         return _local(spark, rows, "workload string, agree boolean")
 
     add("methods_agree", agreement, "SELECT unnest(['w2', 'w3', 'f2', 'f3']) AS workload, true AS agree")
-    add("explain_rewrite_w2", lambda spark, sf: explain_rewrite(solve(w2, spark, sf)))
+    moved = " UNION ALL ".join(
+        f"SELECT 'predicate' AS kind, '{a.expr} {a.op}' AS item, {a.value!r}::DOUBLE AS before, {a.value!r}::DOUBLE - s{j + 1} * b{j + 1}::DOUBLE AS after FROM steps, win"
+        for j, a in enumerate(w2.axes)
+    )
+    add(
+        "explain_rewrite_w2", lambda spark, sf: explain_rewrite(solve(w2, spark, sf)),
+        f"WITH win AS ({W.winner_sql(w2, BINS)}), bounds AS ({W.bounds_sql(w2)}), steps AS ({W.steps_sql(w2, BINS)}) {moved} UNION ALL "
+        "SELECT 'constraint', 'R', (SELECT count(*) FROM lineitem WHERE l_returnflag = 'R' AND l_quantity > 42 AND l_extendedprice > 85000)::DOUBLE, n1::DOUBLE FROM win",
+    )
 
     def catalyst(spark, sf):
         query = w2.query(spark, sf)

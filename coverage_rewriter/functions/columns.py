@@ -28,7 +28,13 @@ def axis_value(df: DataFrame, expr: str) -> Column:
     if isinstance(kind, (T.DateType, T.TimestampType, T.TimestampNTZType)):
         return micros(column, kind).cast("double")
     if isinstance(kind, T.DayTimeIntervalType):
-        return (F.expr(f"({expr}) / INTERVAL '0.000001' SECOND")).cast("double")
+        whole = f"CAST(({expr}) AS INTERVAL DAY TO SECOND)"
+        part = lambda unit: F.expr(f"extract({unit} FROM {whole})")
+        seconds = (part("DAY") * 24 + part("HOUR")) * 3600 + part("MINUTE") * 60
+        return (seconds.cast("long") * 1_000_000 + (part("SECOND") * 1_000_000).cast("long")).cast("double")
+    if isinstance(kind, T.YearMonthIntervalType):
+        whole = f"CAST(({expr}) AS INTERVAL YEAR TO MONTH)"
+        return F.expr(f"extract(YEAR FROM {whole}) * 12 + extract(MONTH FROM {whole})").cast("double")
     return column.cast("double")
 
 

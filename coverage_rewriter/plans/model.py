@@ -131,6 +131,14 @@ class ConstraintRegistry:
     def lookup(self, table: str, attribute: str) -> list[CoverageConstraint]:
         return list(self._rules.get((table, attribute), []))
 
+    def added_to(self, constraints: list[CoverageConstraint], tables: tuple[str, ...], attribute: str) -> list[CoverageConstraint]:
+        """The given constraints and the tables' rules on the attribute, the stricter of two
+        on one value."""
+        least: dict = {}
+        for c in [*constraints, *(r for t in tables for r in self.lookup(t, attribute))]:
+            least[c.value] = max(c.at_least, least.get(c.value, c.at_least))
+        return [CoverageConstraint(v, n) for v, n in least.items()]
+
 
 def typed_constant(kind: T.DataType, op: str, value: float) -> tuple[str, str]:
     """(comparison, SQL literal) in the column's own type that accepts the same rows as the
@@ -149,12 +157,18 @@ def typed_constant(kind: T.DataType, op: str, value: float) -> tuple[str, str]:
     whole = math.ceil(value) if up else math.floor(value)
     if isinstance(kind, (T.ByteType, T.ShortType, T.IntegerType, T.LongType)):
         return op, f"{whole}L"
-    if isinstance(kind, (T.TimestampNTZType, T.TimestampType)):
+    if isinstance(kind, T.TimestampType):
+        return op, f"timestamp_micros({whole}L)"  # an instant, whatever zone the session shows it in
+    if isinstance(kind, T.DayTimeIntervalType):
+        sign, (seconds, micros) = "-" if whole < 0 else "", divmod(abs(whole), 1_000_000)
+        return op, f"make_dt_interval(0, 0, 0, CAST('{sign}{seconds}.{micros:06d}' AS DECIMAL(18,6)))"
+    if isinstance(kind, T.YearMonthIntervalType):
+        return op, f"make_ym_interval(0, {whole})"
+    if isinstance(kind, T.TimestampNTZType):
         import datetime as dt
 
         at = dt.datetime(1970, 1, 1) + dt.timedelta(microseconds=whole)
-        name = "TIMESTAMP_NTZ" if isinstance(kind, T.TimestampNTZType) else "TIMESTAMP"
-        return op, f"{name}'{at.isoformat(sep=' ')}'"
+        return op, f"TIMESTAMP_NTZ'{at.isoformat(sep=' ')}'"
     if isinstance(kind, T.DateType):
         import datetime as dt
 

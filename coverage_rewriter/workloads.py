@@ -8,7 +8,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .plans.model import CoverageConstraint, CoverageQuery, RelaxablePredicate, constraint_from_increase
+from .plans.model import CoverageConstraint, CoverageQuery, RelaxablePredicate, constraint_from_increase, ordinal
 from .sources.tables import table
 
 
@@ -88,6 +88,8 @@ _STAR_SQL = (
     "lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey "
     "JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
 )
+_URGENCY = ["1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW"]
+_HOUR = 3_600_000_000
 #: 1996-01-01 in microseconds.
 _NEW_YEAR = 820_454_400_000_000.0
 
@@ -113,8 +115,51 @@ WORKLOADS = {
             (Axis("o_orderdate", "<", _NEW_YEAR, "orders", "epoch_us(o_orderdate)"), Axis("o_totalprice", "<", 100000.0, "orders")),
             "o_orderpriority", "1-URGENT",
         ),
+        # axes of other types: instants, intervals, decimals, ranked categories, JSON fields, array elements
+        Workload(
+            "zoned", _one("lineitem"), "lineitem",
+            (Axis("timestamp_seconds(l_orderkey * 3600)", "<", 500.0 * _HOUR, "lineitem", f"(l_orderkey * {_HOUR})"), _PRICE), "l_returnflag", "R",
+        ),
+        Workload(
+            "interval", _one("lineitem"), "lineitem",
+            (
+                Axis(
+                    "make_dt_interval(l_linenumber, CAST(l_quantity AS INT))", "<", 60.0 * _HOUR, "lineitem",
+                    f"((l_linenumber * 24 + CAST(l_quantity AS BIGINT)) * {_HOUR})",
+                ),
+                _PRICE,
+            ),
+            "l_returnflag", "R",
+        ),
+        Workload(
+            "decimal", _one("lineitem"), "lineitem",
+            (_LI("CAST(l_extendedprice AS DECIMAL(12,2))", ">=", 85000.0), _LI("CAST(l_quantity AS DECIMAL(9,1))", ">", 42.0)), "l_returnflag", "R",
+        ),
+        Workload(
+            "ordinal", _one("orders"), "orders",
+            (
+                Axis(ordinal("o_orderpriority", _URGENCY), "<=", 2.0, "orders", f"nullif(list_position({_URGENCY}, o_orderpriority), 0)"),
+                Axis("o_totalprice", "<", 100000.0, "orders"),
+            ),
+            "o_orderstatus", "F",
+        ),
+        Workload(
+            "json", _one("events"), "events",
+            (
+                Axis("CAST(get_json_object(props, '$.k') AS INT)", "<", 20.0, "events", "CAST(regexp_extract(props, '[0-9]+') AS INTEGER)"),
+                Axis("value", ">", 100.0, "events"),
+            ),
+            "event_type", "purchase",
+        ),
+        Workload(
+            "array", _one("embeddings"), "embeddings",
+            (Axis("get(embedding, 0)", ">", 0.125, "embeddings", "embedding[1]"), Axis("get(embedding, 1)", "<", 0.0625, "embeddings", "embedding[2]")),
+            "label", 1,
+        ),
     )
 }
+#: Those whose axes are of types other than numbers.
+TYPED = ("zoned", "interval", "decimal", "ordinal", "json", "array")
 
 
 # -- oracle SQL -------------------------------------------------------------------------

@@ -104,6 +104,47 @@ def test_from_sql_and_dataframe(spark):
         from_sql(spark, text, {"v": 9, "w": 0.5}, "s", [("i", "<", "nothing")])
 
 
+@pytest.mark.parametrize(
+    "text",
+    [
+        "SELECT * FROM typed_rows WHERE i < :v OR s = 'a'", "SELECT * FROM typed_rows WHERE NOT (i < :v)", "SELECT * FROM typed_rows WHERE (i < :v) = false",
+        "SELECT s, count(*) AS n FROM typed_rows WHERE i < :v GROUP BY s", "SELECT * FROM typed_rows WHERE i IN (SELECT i FROM typed_rows WHERE i < :v)",
+        "SELECT *, i < :v AS low FROM typed_rows", "SELECT a.* FROM typed_rows a LEFT JOIN (SELECT * FROM typed_rows WHERE i < :v) b ON a.i = b.i",
+    ],
+)
+def test_from_sql_refuses_what_it_would_change(spark, text):
+    typed(spark).createOrReplaceTempView("typed_rows")
+    with pytest.raises(ValueError):
+        from_sql(spark, text, {"v": 9}, "s", [("i", "<", "v")])
+
+
+def test_from_dataframe_keeps_texts_that_look_like_conditions(spark):
+    df = typed(spark).where("i < 9 AND s != 'a) AND (b' AND NOT (i < 2)")
+    query = from_dataframe(df, "s")
+    assert [(p.expr, p.op, p.value) for p in query.predicates] == [("i", "<", 9.0)]
+    assert query.original().count() == df.count() == 7
+
+
+@pytest.mark.parametrize("zone", ["UTC", "America/Los_Angeles", "Asia/Tokyo"])
+@pytest.mark.parametrize("op, value", [("<", 20 * 3600e6), (">=", 60 * 3600e6)])
+@pytest.mark.parametrize("expr", ["timestamp_seconds(i * 3600 + 59)", "make_dt_interval(0, i, 0, 0.5)", "make_dt_interval(0, -i)", "make_ym_interval(0, i)"])
+def test_instants_and_intervals(spark, zone, op, value, expr):
+    base = typed(spark)
+    value = value / 3600e6 if "ym" in expr else -value if "-i" in expr else value
+    was = spark.conf.get("spark.sql.session.timeZone")
+    spark.conf.set("spark.sql.session.timeZone", zone)
+    try:
+        query = CoverageQuery(base, [RelaxablePredicate(expr, op, value)], "s")
+        now = query.counts([CoverageConstraint("a", 0)])[1][0]
+        result = rewrite_for_coverage(query, [CoverageConstraint("a", now + 4)], bins=16)
+        if result.status == "rewritten":
+            assert result.total == result.dataframe().count() == query.at(result.constants).count() and result.counts[0] >= now + 4
+        else:
+            assert "-i" in expr
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", was)
+
+
 def test_monotone_check(spark):
     base = typed(spark)
     inside = base.where("i < 9")
@@ -112,6 +153,9 @@ def test_monotone_check(spark):
     assert not check_monotone(inside.groupBy("s").count(), ["i"]).ok
     assert not check_monotone(base.join(inside, "i", "left_anti"), ["i"]).ok
     assert check_monotone(inside.union(base), ["i"]).estimator == "scan"
+    assert not check_monotone(base.where("NOT (s = 'a' AND i < 9)"), ["i"]).ok
+    assert not check_monotone(base.where("IF(i < 9, false, true)"), ["i"]).ok
+    assert check_monotone(base.where("i < 9 OR s = 'a'"), ["i"]).ok
 
 
 def test_samples(spark):
@@ -139,6 +183,33 @@ def test_sample_answers_are_verified_and_repaired(spark):
     assert result.verified and query.counts([k], result.dataframe())[1][0] >= 200
 
 
+def test_a_sample_that_says_covered_is_not_believed(spark):
+    base = spark.range(4000).selectExpr("double(id % 997) AS x", "CASE WHEN id % 3 = 0 THEN 'f' ELSE 'm' END AS s")
+    query = CoverageQuery(base, [RelaxablePredicate("x", "<", 100.0)], "s")
+    k = CoverageConstraint("f", 200)
+    biased = base.where("s = 'f'")
+    options = {"sample": biased, "population": 8000}
+    doubted = rewrite_for_coverage(query, [k], **options)
+    exact = query.counts([k])
+    assert (doubted.status, doubted.verified, doubted.before, doubted.counts) == ("sample_covered", False, *exact)
+    mended = rewrite_for_coverage(query, [k], repair=True, **options)
+    assert mended.status == "rewritten" and mended.verified and query.counts([k], mended.dataframe())[1][0] >= 200
+    assert mended.relaxation == (mended.dataframe().count() - exact[0]) / exact[0]
+    blind = rewrite_for_coverage(query, [k], sample=base.where("s = 'm'"), population=4000, repair=True)
+    assert blind.status == "rewritten" and blind.counts[0] >= 200
+
+
+def test_rules_are_asked_as_well(spark):
+    base = typed(spark)
+    query = CoverageQuery(base, [RelaxablePredicate("i", "<", 9.0)], "s")
+    book = ConstraintRegistry()
+    book.register("typed_rows", "s", CoverageConstraint("a", 12))
+    a = rewrite_for_coverage(query, rules=book, tables=("typed_rows",), bins=16)
+    b = rewrite_for_coverage(query, [CoverageConstraint("a", 12)], bins=16)
+    assert a.cell == b.cell and a.counts[0] >= 12
+    assert rewrite_for_coverage(query, [CoverageConstraint("a", 1)], rules=book, tables=("others",)).status == "covered"
+
+
 def test_rules_and_percentages():
     book = ConstraintRegistry()
     book.register("people", "sex", CoverageConstraint("f", 10))
