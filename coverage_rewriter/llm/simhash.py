@@ -16,15 +16,16 @@ other; rows that repeat a doc_id each get a row of output; extra columns pass th
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import by_bitmap, connected_components, full_text, ship, slot, slot_bitmap, written
+from .common import connected_components, discard, full_text, ship, written
 
 BITS = 64
 _BLOCK = 1 << 14
@@ -162,25 +163,81 @@ def _common_shingles(rows: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return token[order], n[order]
 
 
-def prefix_shingles(found: np.ndarray, similarity: float, common: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+def prefix_shingles(found: np.ndarray, similarity: float, common: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     """The first shingles of a set, rare ones before common ones, ties by value: so many
-    that any set similar to it shares one of them and has that one among its own first."""
+    that any set similar to it shares one of them and has that one among its own first.
+    The rare and the common ones apart."""
     if not len(found):
-        return found
+        return found, found
     keep = len(found) - int(np.ceil(similarity * len(found) - _SLACK)) + 1
     token, n = common
-    if len(token):
-        at = np.minimum(np.searchsorted(token, found), len(token) - 1)
-        found = found[np.argsort(np.where(token[at] == found, n[at], 0), kind="stable")]
-    return found[:keep]
+    if not len(token):
+        return found[:keep], found[:0]
+    at = np.minimum(np.searchsorted(token, found), len(token) - 1)
+    seen = np.where(token[at] == found, n[at], 0)
+    order = np.argsort(seen, kind="stable")[:keep]
+    rare = min(int((seen == 0).sum()), keep)
+    return found[order[:rare]], found[order[rare:]]
+
+
+#: Bits of the parity sketch that every set has (its first words are compared in the JVM).
+SKETCH_BITS = 512
+_WORDS = [f"p{i}" for i in range(SKETCH_BITS // 64)]
+
+
+def parity_sketch(found: np.ndarray) -> np.ndarray:
+    """Which residues of the hashes occur an odd number of times, as 64-bit words. There are
+    at least as many bits as shingles, a power of two.
+
+    Sketches of two sets differ in no more bits than the sets in elements, so a pair that
+    differs in too many is not similar, whatever the hashes do."""
+    bits = max(SKETCH_BITS, 1 << max(len(found) - 1, 0).bit_length())
+    odd = np.bincount((found & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view("<u8")
+
+
+def folded(sketch: np.ndarray, words: int) -> np.ndarray:
+    """The sketch with fewer bits: equal to one made with as many."""
+    return np.bitwise_xor.reduce(sketch.reshape(-1, words), axis=0)
+
+
+def may_be_similar(a: np.ndarray, b: np.ndarray, sizes: int, similarity: float) -> bool:
+    """False only if the sets of these sketches, ``sizes`` shingles together, are not similar."""
+    words = min(len(a), len(b))
+    apart = np.bitwise_count(folded(a, words) ^ folded(b, words)).sum()
+    return apart <= _most_apart(sizes, similarity)
+
+
+def _most_apart(sizes, similarity: float):
+    """Elements in which two similar sets may differ."""
+    return sizes * ((1 - similarity) / (1 + similarity)) + _SLACK
+
+
+def _sketched(pairs: DataFrame, made: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (u, v) that the whole sketches let through."""
+    pairs = written(pairs, "candidates")
+    keys = pairs.select(F.explode(F.array("u", "v")).alias("key")).distinct()
+    known = written(made.select("key", "size", "sketch").join(keys, "key", "left_semi").dropDuplicates(["key"]), "sketches")
+    both = pairs.join(known.toDF("u", "nu", "a"), "u").join(known.toDF("v", "nv", "b"), "v")
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            read = lambda c: [np.frombuffer(x, "<u8") for x in c.to_pylist()]
+            sizes = batch.column(4).to_pylist()
+            good = [may_be_similar(a, b, n, similarity) for a, b, n in zip(read(batch.column(2)), read(batch.column(3)), sizes)]
+            yield batch.select([0, 1]).filter(pa.array(good, pa.bool_()))
+
+    out = written(both.select("u", "v", "a", "b", (F.col("nu") + F.col("nv")).alias("n")).mapInArrow(work, "u long, v long"), "pairs")
+    discard(pairs)
+    discard(known)
+    return out
 
 
 def _verified(pairs: DataFrame, made: DataFrame, rows: DataFrame, similarity: float) -> DataFrame:
     """Of pairs (u, v) of shingle sets those that are similar, compared whole. The sets are
     made again from the texts, one text for each set that is in a pair."""
     keys = written(pairs.select(F.explode(F.array("u", "v")).alias("key")).distinct(), "keys")
-    owners = made.select("key", "mark").join(keys, "key", "left_semi").groupBy("key").agg(F.min("mark").alias("mark"))
-    bitmap = slot_bitmap(owners.select(slot(F.col("mark")).alias("slot")))
+    owners = written(made.select("key", "mark").join(keys, "key", "left_semi").groupBy("key").agg(F.min("mark").alias("mark")), "owners")
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -189,12 +246,9 @@ def _verified(pairs: DataFrame, made: DataFrame, rows: DataFrame, similarity: fl
                 [pa.array(list(found), pa.int64()), pa.array(list(found.values()), pa.binary())], names=["key", "shingles"]
             )
 
-    near = by_bitmap(rows.select("text", slot(F.col("mark")).alias("slot")), bitmap)
-    blobs = near.select("text").mapInArrow(sets, "key long, shingles binary").join(keys, "key", "left_semi")
-    blobs = written(blobs.groupBy("key").agg(F.first("shingles").alias("shingles")), "shingles")
-    both = pairs.join(blobs.select(F.col("key").alias("u"), F.col("shingles").alias("a")), "u").join(
-        blobs.select(F.col("key").alias("v"), F.col("shingles").alias("b")), "v"
-    )
+    near = rows.select("text", "mark").join(owners.select("mark"), "mark", "left_semi")
+    blobs = written(near.select("text").mapInArrow(sets, "key long, shingles binary").dropDuplicates(["key"]), "shingles")
+    both = pairs.join(blobs.toDF("u", "a"), "u").join(blobs.toDF("v", "b"), "v")
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -202,7 +256,10 @@ def _verified(pairs: DataFrame, made: DataFrame, rows: DataFrame, similarity: fl
             good = [jaccard(a, b) >= similarity for a, b in zip(read(batch.column(2)), read(batch.column(3)))]
             yield batch.select([0, 1]).filter(pa.array(good, pa.bool_()))
 
-    return written(both.select("u", "v", "a", "b").mapInArrow(verify, "u long, v long"), "links")
+    out = written(both.select("u", "v", "a", "b").mapInArrow(verify, "u long, v long"), "links")
+    for df in (keys, owners, blobs):
+        discard(df)
+    return out
 
 
 def set_key(found: np.ndarray) -> int:
@@ -210,33 +267,68 @@ def set_key(found: np.ndarray) -> int:
     return _signed(xxhash.xxh64_intdigest(found.tobytes(), 42))
 
 
+def _shared_shingles(made: DataFrame) -> DataFrame:
+    """(token, key, size, place): the prefix shingles of distinct sets that others share.
+
+    One shuffle: sets with a shingle that the sample did not repeat meet at it and are
+    counted there; the sample's common ones, which alone may stand in a great share of all
+    sets, skip that."""
+    sets = made.select("key", "size", "tokens", "often").dropDuplicates(["key"])
+    seen = Window.partitionBy("token")
+    # size and place in one long keep the shuffled rows short
+    at = lambda n, p: F.shiftleft(n.cast("long"), 32).bitwiseOR(p.cast("long"))
+    rare = sets.select("key", "size", F.posexplode("tokens").alias("place", "token"))
+    rare = rare.select("token", "key", at(F.col("size"), F.col("place")).alias("at")).withColumn("n", F.count(F.lit(1)).over(seen)).where("n > 1")
+    often = sets.select("key", "size", F.size("tokens").alias("before"), F.posexplode("often").alias("place", "token"))
+    often = often.select("token", "key", at(F.col("size"), F.col("before") + F.col("place")).alias("at"))
+    posts = rare.drop("n").unionByName(often)
+    size, place = F.shiftright("at", 32).cast("int"), F.col("at").bitwiseAND(F.lit((1 << 32) - 1)).cast("int")
+    return written(posts.select("token", "key", size.alias("size"), place.alias("place")), "shared")
+
+
+def _fits(nu: Column, iu: Column, nv: Column, iv: Column, similarity: float) -> Column:
+    """Length and position bounds: of two similar sets no one is much larger, and after the
+    first shingle that they share both have enough left."""
+    longest = F.least(nu, nv) >= similarity * F.greatest(nu, nv) - _SLACK
+    return longest & (F.least(nu - iu, nv - iv) >= similarity / (1 + similarity) * (nu + nv) - _SLACK)
+
+
 def _set_components(made: DataFrame, rows: DataFrame, similarity: float) -> DataFrame:
-    """(node, root) of the shingle sets (key, size, tokens) that have a similar one."""
-    posts = made.select("key", "size", F.posexplode("tokens").alias("place", "token"))
-    least = posts.groupBy("token").agg(F.min("key").alias("least"), F.max("key").alias("most")).where("least < most")
-    shared = written(posts.join(written(least, "shared").select("token", "least"), "token"), "shared-shingles")
-    # round one, a star per shingle: of a group of near copies nearly all are linked by it
-    star = written(shared.where("key > least").select(F.col("key").alias("u"), F.col("least").alias("v")).distinct(), "pairs")
-    linked = connected_components(_verified(star, made, rows, similarity))
-    # round two, every pair that shares a shingle and is not connected yet; only parts of
+    """(node, root) of the shingle sets that have a similar one."""
+    shared = _shared_shingles(made)
+    # round one, two stars per shingle: around the set in which it stands first, which nearly
+    # all of a group of near copies are similar to, and around the least set
+    member = lambda *names: F.min(F.struct(*names))
+    heads = shared.groupBy("token").agg(member("place", "key", "size").alias("front"), member("key", "place", "size").alias("least"))
+    heads = written(heads, "stars")  # so that the join deals out both sides itself and may split a hot shingle
+    met = shared.join(heads, "token")
+    each = F.explode(F.array(*[F.struct(F.col(f"{h}.key").alias("v"), F.col(f"{h}.size").alias("nv"), F.col(f"{h}.place").alias("iv")) for h in ("front", "least")]))
+    met = met.select(F.col("key").alias("u"), F.col("size").alias("nu"), F.col("place").alias("iu"), each.alias("h")).select("u", "nu", "iu", "h.*")
+    met = met.where((F.col("u") != F.col("v")) & _fits(F.col("nu"), F.col("iu"), F.col("nv"), F.col("iv"), similarity))
+    star = _sketched(met.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), made, similarity)
+    discard(heads)
+    linked = written(connected_components(_verified(star, made, rows, similarity)), "parts")
+    # round two, every pair that shares a shingle and is not connected yet: only sets of
     # different components meet, so a component's size is never squared
-    placed = shared.drop("least").join(linked.withColumnRenamed("node", "key"), "key", "left")
-    placed = written(placed.select("token", "key", "size", "place", F.coalesce("root", "key").alias("part")).distinct(), "placed")
-    parts = placed.select("token", "part").distinct()
-    mixed = parts.groupBy("token").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("token")
-    parts = written(parts.join(mixed, "token", "left_semi"), "parts")
-    meet = parts.withColumnRenamed("part", "p").join(parts.withColumnRenamed("part", "q"), "token").where("p < q")
-    side = lambda part, *names: placed.select("token", *(F.col(a).alias(b) for a, b in zip(("part", "key", "size", "place"), (part, *names))))
-    met = meet.join(side("p", "u", "nu", "iu"), ["token", "p"]).join(side("q", "v", "nv", "iv"), ["token", "q"])
-    # of two similar sets no one is much larger, and after the first shingle they share both have enough left
-    rest = F.least(F.col("nu") - F.col("iu"), F.col("nv") - F.col("iv"))
-    met = met.where(
-        (F.least("nu", "nv") >= similarity * F.greatest("nu", "nv") - _SLACK)
-        & (rest >= similarity / (1 + similarity) * (F.col("nu") + F.col("nv")) - _SLACK)
+    placed = shared.join(linked.withColumnRenamed("node", "key"), "key", "left").withColumn("part", F.coalesce("root", "key")).drop("root")
+    mixed = placed.groupBy("token").agg(F.min("part").alias("a"), F.max("part").alias("b")).where("a < b").select("token")
+    placed = written(placed.join(written(mixed, "mixed"), "token", "left_semi"), "placed")
+    discard(shared)
+    sketches = made.select("key", *_WORDS).join(placed.select("key").distinct(), "key", "left_semi").dropDuplicates(["key"])
+    placed = written(placed.join(sketches, "key"), "placed")
+    name = lambda end: placed.select("token", *[F.col(c).alias(c + end) for c in ("key", "part", "size", "place", *_WORDS)])
+    apart = reduce(lambda x, y: x + y, [F.bit_count(F.col(f"{w}_u").bitwiseXOR(F.col(f"{w}_v"))) for w in _WORDS])
+    near = (
+        (F.col("key_u") > F.col("key_v"))
+        & (F.col("part_u") != F.col("part_v"))
+        & _fits(F.col("size_u"), F.col("place_u"), F.col("size_v"), F.col("place_v"), similarity)
+        & (apart <= _most_apart(F.col("size_u") + F.col("size_v"), similarity))
     )
-    pairs = met.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
-    pairs = written(pairs.join(star, ["u", "v"], "left_anti"), "pairs")
-    more = _verified(pairs, made, rows, similarity)
+    left = name("_u")
+    pairs = left.join(name("_v").withColumnRenamed("token", "same"), (F.col("token") == F.col("same")) & near)
+    pairs = pairs.select(F.col("key_u").alias("u"), F.col("key_v").alias("v")).distinct().join(star, ["u", "v"], "left_anti")
+    more = _verified(_sketched(pairs, made, similarity), made, rows, similarity)
+    discard(placed)
     return connected_components(linked.select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(more))
 
 
@@ -248,8 +340,9 @@ def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str
 
     The groups are exact at any size of the table. Texts with equal shingle sets are one
     node. Two similar sets share a shingle of their prefixes (a fifth of a set, the rarest
-    first), so a join on prefix shingles meets every similar pair; all that it meets and
-    that is not connected by then is compared whole.
+    first), so a join on prefix shingles meets every similar pair; all that it meets, that
+    length, position and parity sketch let through and that is not connected by then is
+    compared whole.
     """
     ship(docs.sparkSession)
     rows = docs.select(
@@ -258,24 +351,33 @@ def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str
     held = docs.sparkSession.sparkContext.broadcast(_common_shingles(rows))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        longs = pa.list_(pa.int64())
         for batch in batches:
             sets = [shingle_set(t) for t in batch.column(1).to_pylist()]
-            tokens = [prefix_shingles(x, similarity, held.value).view(np.int64) for x in sets]
+            parts = [prefix_shingles(x, similarity, held.value) for x in sets]
+            sketches = [parity_sketch(x) for x in sets]
+            first = np.array([folded(x, len(_WORDS)) for x in sketches], np.uint64).view(np.int64).reshape(-1, len(_WORDS))
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column(0),
                     batch.column(2),
                     pa.array([set_key(x) for x in sets], pa.int64()),
                     pa.array([len(x) for x in sets], pa.int32()),
-                    pa.array(tokens, pa.list_(pa.int64())),
+                    pa.array([a.view(np.int64) for a, _ in parts], longs),
+                    pa.array([b.view(np.int64) for _, b in parts], longs),
+                    pa.array([x.tobytes() for x in sketches], pa.binary()),
+                    *(pa.array(np.ascontiguousarray(c)) for c in first.T),
                 ],
-                names=["id", "mark", "key", "size", "tokens"],
+                names=["id", "mark", "key", "size", "tokens", "often", "sketch", *_WORDS],
             )
 
-    made = written(rows.mapInArrow(work, "id long, mark long, key long, size int, tokens array<long>"), "prefixes")
+    columns = "id long, mark long, key long, size int, tokens array<long>, often array<long>, sketch binary, "
+    made = written(rows.mapInArrow(work, columns + ", ".join(f"{w} long" for w in _WORDS)), "prefixes")
     roots = _set_components(made, rows, similarity)
     placed = made.select("id", "mark", "key").join(roots.withColumnRenamed("node", "key"), "key", "left")
     placed = written(placed.select("id", "mark", F.coalesce("root", "key").alias("root")), "placed")
+    discard(made)
     order = F.struct(F.col("id").isNotNull().alias("known"), "id", "mark")
-    heads = placed.groupBy("root").agg(F.min(order).alias("head"))
+    # written, so that the join deals out both sides itself and may split a large component
+    heads = written(placed.groupBy("root").agg(F.min(order).alias("head")), "heads")
     return placed.join(heads, "root").select("id", "mark", F.col("head.id").alias("group"), (order == F.col("head")).alias("first"))

@@ -28,9 +28,7 @@ def test_similar_documents_against_brute_force(spark):
     docs = spark.createDataFrame([(i, t, 0) for i, t in rows], "doc_id long, text string, `group` int")
     got = {x.id: x.group for x in simhash.similar_documents(docs).collect()}
     assert set(got) == set(best)
-    # links are exact, so no group is too large; candidates may miss a few of the pairs
-    assert all(best[got[i]] == best[i] for i in got)
-    assert sum(got[i] == best[i] for i in got) >= 0.97 * len(got)
+    assert got == best
 
 
 def test_pipeline_on_a_small_table(spark, tmp_path):

@@ -1,5 +1,6 @@
 import random
 
+import numpy as np
 import pytest
 import xxhash
 
@@ -91,3 +92,39 @@ def test_pairs_just_above_the_similarity_at_a_large_table_size(spark, monkeypatc
     monkeypatch.setattr(type(docs), "count", lambda self: 12_000_000)
     got = {x.id: x.group for x in simhash.similar_documents(docs).collect()}
     assert got == {i: i - i % 2 for i, _ in rows}
+
+
+def test_parity_sketches_bound_the_difference():
+    r = np.random.default_rng(7)
+    for n in (0, 1, 30, 600, 5000):
+        a = np.unique(r.integers(0, 1 << 63, n, dtype=np.uint64))
+        for kept in (1.0, 0.95, 0.7, 0.0):
+            b = np.unique(np.concatenate((a[: int(kept * len(a))], r.integers(0, 1 << 63, n // 9, dtype=np.uint64))))
+            x, y = simhash.parity_sketch(a), simhash.parity_sketch(b)
+            words = min(len(x), len(y))
+            apart = np.bitwise_count(simhash.folded(x, words) ^ simhash.folded(y, words)).sum()
+            assert apart <= len(np.setxor1d(a, b))
+            if simhash.jaccard(a, b) >= 0.8:
+                assert simhash.may_be_similar(x, y, len(a) + len(b), 0.8)
+
+
+def test_a_hot_passage_and_a_group_of_near_copies(spark):
+    """Short texts that are mostly one passage: all share its shingles, few pairs are similar."""
+    r = random.Random(8)
+    word = lambda: f"w{r.randrange(10**6)}"
+    passage = [word() for _ in range(60)]
+    rows = [(i, " ".join([word() for _ in range(r.randrange(2, 9))] + passage + [word() for _ in range(r.randrange(2, 9))])) for i in range(120)]
+    copy = [word() for _ in range(200)]
+    for i in range(120, 200):
+        words = list(copy)
+        for _ in range(r.randrange(1, 5)):
+            words[r.randrange(200)] = word()
+        rows.append((i, " ".join(words)))
+    sets = {i: simhash.shingle_set(t) for i, t in rows}
+    best = {i: i for i, _ in rows}
+    pairs = [(a, b) for a in sets for b in sets if a < b and simhash.jaccard(sets[a], sets[b]) >= 0.8]
+    for _ in range(20):
+        for a, b in pairs:
+            best[a] = best[b] = min(best[a], best[b])
+    got = {x.id: x.group for x in simhash.similar_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == best and len(set(best.values())) < 200
