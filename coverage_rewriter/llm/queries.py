@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import byte_dedup, conflict_packing, decontam, hamming_topk, line_dedup, quality, secrets, simhash, token_packing, toxicity
-from .common import LOWER, UPPER, held_out, table
+from .common import LOWER, UPPER, held_out, table, written
 
 
 def op1_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -27,6 +27,7 @@ def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
         "score",
         (F.col("score") >= 0.5).cast("int").alias("predicted"),
         "neighbours",
+        "opened",
     )
 
 
@@ -105,31 +106,52 @@ def op3_token_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = line_dedup.dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", F.xxhash64("text").alias("of"))
+    levels = line_dedup.suffix_levels(written(line_dedup.line_ids(docs), "lines"))
+    runs = line_dedup.maximal_runs(docs, levels=levels)
+    runs = runs.groupBy("doc", "mark").agg(F.count(F.lit(1)).alias("n"), F.max(F.col("end") - F.col("start")).alias("longest"))
+    done = line_dedup.dedup(docs, levels=levels)
+    done = done.join(runs, done["doc_id"].cast("long").eqNullSafe(F.col("doc")) & (F.col("of") == F.col("mark")), "left")
     return done.select(
         "doc_id",
         F.col("__n_lines").alias("n_lines"),
         F.col("__n_removed").alias("n_removed"),
         F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("kept_sha256"),
+        F.coalesce("n", F.lit(0)).alias("n_runs"),
+        F.coalesce("longest", F.lit(0)).cast("long").alias("longest_run"),
     )
 
 
 OP5_SQL = f"""
-WITH docs AS (
+WITH RECURSIVE docs AS (
   SELECT doc_id, string_split(text, chr(10)) AS ls FROM documents WHERE text IS NOT NULL),
-runs AS (
-  SELECT doc_id, i, array_to_string(ls[i : i + {line_dedup.MIN_LINES - 1}], chr(10)) AS run
-  FROM (SELECT doc_id, ls, unnest(range(1, len(ls) - {line_dedup.MIN_LINES - 2})) AS i FROM docs)),
-ordered AS (SELECT doc_id, i, row_number() OVER (PARTITION BY run ORDER BY doc_id, i) AS n FROM runs),
+line AS (SELECT doc_id, unnest(range(1, len(ls) + 1)) AS i, unnest(ls) AS x FROM docs),
+-- runs that occur twice, a line longer in each round, named by where they come first
+longer AS (
+  SELECT 1 AS n, doc_id, i, min({{'d': doc_id, 'i': i}}) OVER (PARTITION BY x) AS head FROM line
+  QUALIFY count(*) OVER (PARTITION BY x) > 1
+  UNION ALL
+  SELECT n + 1, longer.doc_id, longer.i, min({{'d': longer.doc_id, 'i': longer.i}}) OVER (PARTITION BY head, x)
+  FROM longer JOIN line ON line.doc_id = longer.doc_id AND line.i = longer.i + n
+  QUALIFY count(*) OVER (PARTITION BY head, x) > 1),
+longest AS (SELECT doc_id, i, max(n) AS n FROM longer GROUP BY doc_id, i HAVING max(n) >= {line_dedup.MIN_LINES}),
+maximal AS (
+  SELECT doc_id, n FROM (
+    SELECT doc_id, i, n, max(i + n) OVER (PARTITION BY doc_id ORDER BY i RANGE BETWEEN 1 PRECEDING AND 1 PRECEDING) AS was FROM longest)
+  WHERE was IS NULL OR was < i + n),
+runs AS (SELECT doc_id, count(*) AS n_runs, max(n) AS longest_run FROM maximal GROUP BY doc_id),
+least AS (SELECT doc_id, i, head = {{'d': doc_id, 'i': i}} AS first FROM longer WHERE n = {line_dedup.MIN_LINES}),
 gone AS (
-  SELECT doc_id, list(DISTINCT p) AS ps
-  FROM (SELECT doc_id, unnest(range(i, i + {line_dedup.MIN_LINES})) AS p FROM ordered WHERE n > 1) GROUP BY doc_id),
+  SELECT doc_id, list(p) AS ps FROM (
+    SELECT doc_id, p FROM (SELECT doc_id, first, unnest(range(i, i + {line_dedup.MIN_LINES})) AS p FROM least)
+    GROUP BY doc_id, p HAVING NOT bool_or(first)) GROUP BY doc_id),
 kept AS (
   SELECT doc_id, len(ls) AS n, coalesce(len(ps), 0) AS m,
          array_to_string([ls[p] FOR p IN range(1, len(ls) + 1) IF NOT list_contains(coalesce(ps, []), p)], chr(10)) AS t
   FROM docs LEFT JOIN gone USING (doc_id))
-SELECT doc_id, coalesce(n, 0)::BIGINT AS n_lines, coalesce(m, 0)::BIGINT AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
-FROM documents LEFT JOIN kept USING (doc_id)
+SELECT doc_id, coalesce(n, 0)::BIGINT AS n_lines, coalesce(m, 0)::BIGINT AS n_removed, sha256(coalesce(t, '')) AS kept_sha256,
+       coalesce(n_runs, 0)::BIGINT AS n_runs, coalesce(longest_run, 0)::BIGINT AS longest_run
+FROM documents LEFT JOIN kept USING (doc_id) LEFT JOIN runs USING (doc_id)
 """
 
 
