@@ -10,11 +10,12 @@ import uuid
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.columns import micros
+from ..functions.columns import entry_index, micros
 from ..operators.registry import Registry
+from ..plans.model import raised
 from ..sources.roundtrip import shared_folder
 from ..sources.tables import table
 
@@ -30,6 +31,17 @@ def event_stream(spark: SparkSession, sf: str, files_per_trigger: int = 1) -> Da
     return raw.withColumn("ts", F.timestamp_micros(micros(F.col("ts"), schema["ts"].dataType)))
 
 
+def replayed(spark: SparkSession, sf: str, arrival: Column, batches: int) -> DataFrame:
+    """The events as a stream of ``batches`` micro-batches; ``arrival`` tells in which one,
+    from 0, an event comes, whatever its own time is."""
+    events = table(spark, sf, "events")
+    folder = f"{shared_folder(spark)}/replay-{uuid.uuid4().hex}"
+    for n in range(batches):  # one after the other: the source takes files in the order they were made
+        events.where(arrival == n).coalesce(1).write.parquet(f"{folder}/{n}")
+    stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(folder)
+    return stream.withColumn("ts", F.timestamp_micros(micros(F.col("ts"), events.schema["ts"].dataType)))
+
+
 def drain(result: DataFrame, mode: str) -> DataFrame:
     """Run a stream over what is there and return what the sink holds."""
     spark = result.sparkSession
@@ -42,7 +54,6 @@ def drain(result: DataFrame, mode: str) -> DataFrame:
     return spark.table(name)
 
 
-
 @QUERIES.query(
     "stream_coverage_tumbling",
     "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2",
@@ -91,30 +102,86 @@ _START, _STEP, _POINTS = 150.0, 10.0, 16
 )
 def stream_histogram_merge(spark, sf):
     """Histograms add up: each micro-batch's is merged into the table of all before it."""
-    from ..functions.columns import entry_index
-
     folder = f"{shared_folder(spark)}/histogram-{uuid.uuid4().hex}"
 
     def merge(batch: DataFrame, number: int) -> None:
-        index = entry_index(F.col("value"), ">", _START, _STEP, _POINTS)
-        counted = batch.select(index.alias("b"), "event_type").where("b IS NOT NULL").groupBy("b").agg(
-            F.count(F.lit(1)).alias("total"), F.count_if(F.col("event_type") == "purchase").alias("n1")
-        )
         # a batch that is run again overwrites its own part: effects are exactly once
-        counted.write.mode("overwrite").parquet(f"{folder}/data/batch={number}")
+        _batch_histogram(batch).write.mode("overwrite").parquet(f"{folder}/data/batch={number}")
 
     query = (
         event_stream(spark, sf).writeStream.foreachBatch(merge).option("checkpointLocation", f"{folder}/log").trigger(availableNow=True).start()
     )
     query.awaitTermination()
     parts = spark.read.schema("b int, total long, n1 long, batch int").parquet(f"{folder}/data")
-    return parts.groupBy("b").agg(F.sum("total").alias("total"), F.sum("n1").alias("n1"))
+    return parts.where("b IS NOT NULL").groupBy("b").agg(F.sum("total").alias("total"), F.sum("n1").alias("n1"))
+
+
+def _batch_histogram(batch: DataFrame) -> DataFrame:
+    """(b, total, n1) of a batch; b is null for values that no threshold takes."""
+    index = entry_index(F.col("value"), ">", _START, _STEP, _POINTS)
+    return batch.select(index.alias("b"), "event_type").groupBy("b").agg(
+        F.count(F.lit(1)).alias("total"), F.count_if(F.col("event_type") == "purchase").alias("n1")
+    )
 
 
-@QUERIES.query("stream_late_dropped")
+@QUERIES.query(
+    "stream_rewrite_per_batch",
+    "WITH e AS (SELECT event_id % 4 AS a, event_type, len(list_filter(range(16), lambda i: NOT (value > (150.0::DOUBLE - 10.0::DOUBLE * i::DOUBLE)))) AS b FROM events), "
+    "h AS (SELECT n AS batch, i AS b, count(*) FILTER (a <= n AND e.b <= i) AS total, count(*) FILTER (a <= n AND e.b <= i AND event_type = 'purchase') AS n1 "
+    "FROM e, (SELECT unnest(range(4)) AS n), (SELECT unnest(range(16)) AS i) GROUP BY 1, 2), "
+    "k AS (SELECT batch, total AS before, (n1 * 125 + 99) // 100 AS k FROM h WHERE b = 0), "
+    "ok AS (SELECT batch, min(h.b) AS b FROM h JOIN k USING (batch) WHERE n1 >= k GROUP BY 1), "
+    "out AS (SELECT n AS batch, bool_or(a <= n AND b = 16) AS regrid FROM e, (SELECT unnest(range(4)) AS n) GROUP BY 1) "
+    "SELECT batch::INTEGER AS batch, before, ok.b::INTEGER AS b, h.total, regrid FROM k JOIN out USING (batch) LEFT JOIN ok USING (batch) LEFT JOIN h ON h.batch = k.batch AND h.b = ok.b",
+)
+def stream_rewrite_per_batch(spark, sf):
+    """The rewriting after each of four micro-batches, from the histogram merged so far:
+    (batch, before, b, total, regrid). ``regrid`` tells that values lie past the axis, whose
+    bounds were set when the stream started, so that a new grid would reach further."""
+    folder = f"{shared_folder(spark)}/histogram-{uuid.uuid4().hex}"
+
+    def walk(batch: DataFrame, number: int) -> None:
+        _batch_histogram(batch).write.mode("overwrite").parquet(f"{folder}/data/batch={number}")
+        parts = spark.read.schema("b int, total long, n1 long, batch int").parquet(f"{folder}/data").where(F.col("batch") <= number)
+        merged = {r.b: (r.total, r.n1) for r in parts.groupBy("b").agg(F.sum("total").alias("total"), F.sum("n1").alias("n1")).collect()}  # one row per index
+        total, n1, grid = 0, 0, []
+        for i in range(_POINTS):
+            total, n1 = total + merged.get(i, (0, 0))[0], n1 + merged.get(i, (0, 0))[1]
+            grid.append((total, n1))
+        bound = raised(grid[0][1], 25)
+        cell = next((i for i, (_, n) in enumerate(grid) if n >= bound), None)
+        row = (grid[0][0], cell, None if cell is None else grid[cell][0], None in merged)
+        spark.createDataFrame([row], "before long, b int, total long, regrid boolean").write.mode("overwrite").parquet(f"{folder}/answers/batch={number}")
+
+    query = (
+        replayed(spark, sf, F.col("event_id") % 4, 4)
+        .writeStream.foreachBatch(walk).option("checkpointLocation", f"{folder}/log").trigger(availableNow=True).start()
+    )
+    query.awaitTermination()
+    return spark.read.schema("before long, b int, total long, regrid boolean, batch int").parquet(f"{folder}/answers").select("batch", "before", "b", "total", "regrid")
+
+
+@QUERIES.query(
+    "stream_late_dropped",
+    "WITH e AS (SELECT epoch_us(ts) AS us, event_id % 10 AS lot, event_id % 10 = 0 AS late, floor(epoch_us(ts) / 86400000000)::BIGINT * 86400000000 AS day FROM events), "
+    "w AS (SELECT max(us) FILTER (lot > 1) // 1000 - 3600000 AS upto, max(us) // 1000 - 3600000 AS last FROM e) "
+    "SELECT day AS us, count(*) AS n, count(*) FILTER (late) AS n_late FROM e, w "
+    "WHERE (day + 86400000000) // 1000 <= last AND (NOT late OR (day + 86400000000) // 1000 > upto) GROUP BY 1",
+)
 def stream_late_dropped(spark, sf):
-    counted = event_stream(spark, sf).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
-    return drain(counted.select(F.unix_micros("window.start").alias("us"), "n"), "append")
+    """Days of which the watermark allows no more events: nine of ten events come in order in
+    three batches, the tenth ones late in a fourth, when most of their days are closed.
+
+    What is late is told by the watermark that the batch before ended with, that is by the
+    two batches before that; the third one brings some events of the second half."""
+    events = table(spark, sf, "events")
+    at = micros(F.col("ts"), events.schema["ts"].dataType)
+    span = events.agg(F.min(at).alias("lo"), F.max(at).alias("hi")).first()
+    lot, second = F.col("event_id") % 10, at > (span.lo + span.hi) // 2
+    stream = replayed(spark, sf, F.when(lot == 0, 3).when(second & (lot == 1), 2).when(second, 1).otherwise(0), 4)
+    late = lot == 0
+    counted = stream.withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"), F.count_if(late).alias("n_late"))
+    return drain(counted.select(F.unix_micros("window.start").alias("us"), "n", "n_late"), "append")
 
 
 @QUERIES.query("stream_dedup", "SELECT event_type, count(DISTINCT event_id) AS n FROM events GROUP BY 1")
