@@ -8,8 +8,8 @@ from dataclasses import replace
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from . import experiments
 from . import workloads as W
-from .experiments import EXPERIMENTS
 from .functions.columns import entry_index, entry_index_by_count, index_distance, relaxation
 from .operators import aggregates, filters, joins, scalars, sets, sorts, udfs, windows
 from .plans import measures, sampling
@@ -664,8 +664,12 @@ def _fill() -> None:
     _rewrite_queries()
     _sample_queries()
     _measure_queries()
-    for name, fn in EXPERIMENTS.items():
-        add(name, fn)
+    for name, (fn, sql) in experiments.ANSWERS.items():
+        add(name, fn, sql)
+    add("experiment_costs", experiments.costs)
+    for name in ("experiment_samples", "experiment_estimation"):
+        add(name, experiments.EXPERIMENTS[name])
+    add("experiment_sizes", lambda spark, sf: experiments.sizes(spark, [sf]))
     for module in (filters, joins, aggregates, windows, sorts, sets, scalars, udfs, streams):
         for name, (fn, sql) in module.QUERIES.items():
             add(name, fn, sql)
