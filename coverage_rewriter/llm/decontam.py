@@ -7,13 +7,15 @@ no window's rarest word are never looked at again. A hit on a rarest word fixes
 window would lie (positional bound), whether it fits into the document at all (length
 bound), and the words there are then compared one by one (exact verification).
 
-Rarity is counted over all documents. The index of windows is broadcast in blocks of a
-checked number of windows, one pass over the documents per block, so a benchmark of any
-size works with bounded memory; results of the blocks are unioned before the digest.
+Rarity is counted over all documents. The benchmark's windows are cut, made distinct and
+dealt by hash into blocks of a checked number as a DataFrame; the driver holds the index of
+one block at a time, which is broadcast, with one pass over the documents per block. So a
+benchmark of any size works with bounded memory; results of the blocks are unioned before
+the digest.
 
 Null texts have no words. Items without words have no window and are never found; items
-shorter than a window are one window. Repeated items count under their own item_id each,
-and repeated documents get a row each. Extra columns are ignored. Empty tables give
+shorter than a window are one window. Repeated items count under their own item_id each; a
+null item_id is an item as well, without a name to list. Repeated documents get a row each. Extra columns are ignored. Empty tables give
 empty (documents) or all-clean (benchmark) results.
 """
 
@@ -27,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, UPPER, ship
+from .common import LOWER, UPPER, ascii_lower, ship, written
 
 #: Fixed value: what a word is, after A-Z are lower-cased.
 WORD = "[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+"
@@ -43,16 +45,14 @@ def words_of(text: str | None) -> list[str]:
     return _WORD.findall(text.translate(_FOLD)) if text else []
 
 
-def item_windows(items: list[tuple[int, str | None]], size: int = WINDOW) -> dict[tuple[str, ...], list[int]]:
-    """Window of words -> the items that hold it."""
-    found: dict[tuple[str, ...], list[int]] = defaultdict(list)
-    for item, text in items:
-        words = words_of(text)
-        if words:
-            span = min(size, len(words))
-            for w in {tuple(words[i : i + span]) for i in range(len(words) - span + 1)}:
-                found[w].append(item)
-    return found
+def item_windows(benchmark: DataFrame, size: int, text: str, id: str) -> DataFrame:
+    """(words, items): the distinct windows and the items that hold each."""
+    words = F.regexp_extract_all(ascii_lower(F.coalesce(F.col(text), F.lit(""))), F.lit(WORD), F.lit(0))
+    items = benchmark.select(F.col(id).cast("long").alias("item"), words.alias("w")).where(F.size("w") > 0)
+    starts = F.sequence(F.lit(1), F.greatest(F.size("w") - size + 1, F.lit(1)))
+    each = items.select("item", F.explode(F.transform(starts, lambda i: F.slice("w", i, size))).alias("words"))
+    held = F.transform(F.collect_set(F.struct("item")), lambda x: x["item"])  # a bare null would be left out
+    return each.groupBy("words").agg(held.alias("items"))
 
 
 def word_counts(docs: DataFrame, vocabulary: set[str], text: str = "text") -> Counter:
@@ -104,6 +104,10 @@ def merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
+def _ordered(items: set) -> list:
+    return sorted(items, key=lambda x: (x is None, x or 0))
+
+
 def _block(docs: DataFrame, index: dict, text: str, id: str) -> DataFrame:
     held = docs.sparkSession.sparkContext.broadcast(index)
     longs = pa.list_(pa.int64())
@@ -119,7 +123,7 @@ def _block(docs: DataFrame, index: dict, text: str, id: str) -> DataFrame:
                 out["n_words"].append(len(words))
                 out["starts"].append([a for a, _ in spans])
                 out["ends"].append([b for _, b in spans])
-                out["items"].append(sorted(items))
+                out["items"].append(_ordered(items))
             kinds = (pa.int64(), longs, longs, longs)
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), *(pa.array(v, k) for v, k in zip(out.values(), kinds)), batch.column(2)],
@@ -151,29 +155,25 @@ def contamination(
     With ``marked`` the text's xxhash64 comes along as ``mark``.
     """
     ship(docs.sparkSession)
-    items = benchmark.select(F.col(item_id).cast("long"), F.col(item_text))
-    blocks: list[dict] = [{}]
-    for i, t in items.toLocalIterator():
-        for w, owners in item_windows([(i, t)], size).items():
-            if w in blocks[-1] or len(blocks[-1]) < block_windows:
-                blocks[-1].setdefault(w, []).extend(owners)
-            else:
-                blocks.append({w: list(owners)})
+    windows = written(item_windows(benchmark, size, item_text, item_id), "windows")
+    blocks = max(1, -(-windows.count() // block_windows))
     out = None
-    for windows in blocks:
-        counts = word_counts(docs, {x for w in windows for x in w}, text) if windows else Counter()
-        part = _block(docs, prefix_index(windows, counts), text, id)
+    for n in range(blocks):
+        mine = windows.where(F.pmod(F.xxhash64("words"), F.lit(blocks)) == n).toLocalIterator()
+        windows_of = {tuple(r["words"]): list(r["items"]) for r in mine}
+        counts = word_counts(docs, {x for w in windows_of for x in w}, text) if windows_of else Counter()
+        part = _block(docs, prefix_index(windows_of, counts), text, id)
         out = part if out is None else out.unionByName(part)
-    if len(blocks) == 1:
+    if blocks == 1:
         return out if marked else out.drop("mark")
-    passes = len(blocks)
+    passes = blocks
     wide = pa.list_(pa.int64())
 
     def join(found: pa.Table) -> pa.Table:
         copies = found.num_rows // passes
         lists = zip(found["starts"].to_pylist(), found["ends"].to_pylist())
         spans = merged([x for s, e in lists for x in zip(s, e)])
-        owners = sorted({x for r in found["items"].to_pylist() for x in r})
+        owners = _ordered({x for r in found["items"].to_pylist() for x in r})
         return pa.table(
             {
                 "id": found["id"].slice(0, copies),
