@@ -8,7 +8,8 @@ block at a time, and only where a repeat is possible:
    substrings marks an anchor. Equal strings mark the same anchor at the same place, so a
    repeat needs an anchor that occurs twice; the others, most of the corpus, are done.
 2. Contexts. All strings that hold an anchor lie in its context, the bytes around it. A
-   context that occurs twice as a whole is repeated throughout and needs no sorting.
+   context that occurs twice as a whole (told by a cryptographic digest of its bytes) is
+   repeated throughout and needs no sorting.
 3. Blocks. The other contexts of repeated anchors travel, one per distinct context, to
    blocks of a bounded number of contexts. A block is laid out as one text, anchors at
    equal columns; the suffixes at the positions of a difference cover are ranked first,
@@ -29,11 +30,12 @@ other, so both lose it. Extra columns are ignored; an empty table gives an empty
 
 from __future__ import annotations
 
+import hashlib
+import struct
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -91,10 +93,6 @@ class Hashes:
         self.sums = np.zeros(n + 1, np.uint64)
         np.cumsum(_TABLE[data] * _POWERS.up[:n], out=self.sums[1:])
 
-    def of(self, lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
-        raw = (self.sums[hi] - self.sums[lo]) * _POWERS.down[lo]
-        return _mix(raw + (hi - lo).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
-
     def every(self, size: int) -> np.ndarray:
         raw = (self.sums[size:] - self.sums[:-size]) * _POWERS.down[: len(self.sums) - size]
         return _mix(raw)
@@ -109,8 +107,16 @@ def _window_least(key: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(behind[: n - width + 1], ahead[width - 1 : n])
 
 
+def _digests(data: np.ndarray, lo: np.ndarray, hi: np.ndarray, left: np.ndarray) -> np.ndarray:
+    """A cryptographic 128-bit digest of each context and the anchor's place in it, as two
+    signed longs: contexts of equal digests are taken as equal bytes."""
+    view, digest = memoryview(data), hashlib.blake2b
+    each = [digest(view[a:b], digest_size=16, salt=c).digest() for a, b, c in zip(lo.tolist(), hi.tolist(), (int(x).to_bytes(2, "little") for x in left))]
+    return np.frombuffer(b"".join(each), "<i8").reshape(-1, 2)
+
+
 def anchors(data: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Places of the anchors, the hashes of their grams and of their contexts."""
+    """Places of the anchors, the hashes of their grams and the digests of their contexts."""
     n, margin = len(data), length - gram
     places, grams, contexts = [], [], []
     for start in range(0, max(n - length + 1, 0), PIECE):
@@ -122,13 +128,11 @@ def anchors(data: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[n
         first, last = start - lo, min(start + PIECE, n - length + 1) - lo
         at = np.unique((least[first:last] & tie).astype(np.int64))
         a, b = np.maximum(at - margin, 0), np.minimum(at + length, hi - lo)
-        left = (at - a).astype(np.uint64) * np.uint64(0xA24BAED4963EE407)
         places.append(at + lo)
         grams.append(h[at])
-        contexts.append(_mix(table.of(a, b) + left))
+        contexts.append(_digests(data, a + lo, b + lo, at - a))
     if not places:
-        empty = np.empty(0, np.uint64)
-        return np.empty(0, np.int64), empty, empty
+        return np.empty(0, np.int64), np.empty(0, np.uint64), np.empty((0, 2), np.int64)
     at = np.concatenate(places)
     at, keep = np.unique(at, return_index=True)  # an anchor next to a cut is found twice
     return at, np.concatenate(grams)[keep], np.concatenate(contexts)[keep]
@@ -234,12 +238,12 @@ def _anchor_table(rows: DataFrame, length: int, gram: int) -> DataFrame:
             if parts:
                 at, h, c = (np.concatenate([p[i] for p in parts]) for i in range(3))
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.repeat(docs, sizes)), pa.array(np.repeat(marks, sizes)), pa.array(at), pa.array(h.view(np.int64)), pa.array(c.view(np.int64))],
-                    names=["doc", "mark", "at", "h", "c"],
+                    [pa.array(np.repeat(docs, sizes)), pa.array(np.repeat(marks, sizes)), pa.array(at), pa.array(h.view(np.int64)), *(pa.array(np.ascontiguousarray(x)) for x in c.T)],
+                    names=["doc", "mark", "at", "h", "c", "e"],
                 )
 
     long_enough = rows.where(F.octet_length("text") >= length)
-    return long_enough.mapInArrow(work, "doc long, mark long, at long, h long, c long")
+    return long_enough.mapInArrow(work, "doc long, mark long, at long, h long, c long, e long")
 
 
 def _contexts(rows: DataFrame, wanted: DataFrame, length: int, gram: int) -> DataFrame:
@@ -266,6 +270,7 @@ def _contexts(rows: DataFrame, wanted: DataFrame, length: int, gram: int) -> Dat
                         pa.array([0] * len(at), pa.int32()),
                         pa.array([margin] * len(at), pa.int32()),
                         pa.array([f["h"] for f in found], pa.int64()),
+                        pa.array([0] * len(at), pa.int64()),
                     ],
                     names=_CONTEXT_NAMES,
                 )
@@ -273,7 +278,7 @@ def _contexts(rows: DataFrame, wanted: DataFrame, length: int, gram: int) -> Dat
     return texts.join(lists, ["doc", "mark"]).mapInArrow(cut, _CONTEXT)
 
 
-_CONTEXT = "doc long, mark long, at long, left int, bytes binary, lo int, hi int, key long"
+_CONTEXT = "doc long, mark long, at long, left int, bytes binary, lo int, hi int, key long, more long"
 _CONTEXT_NAMES = [f.split()[0] for f in _CONTEXT.split(", ")]
 
 
@@ -282,19 +287,18 @@ def _halve(hot: DataFrame, length: int, gram: int) -> DataFrame:
     the bytes that all strings starting in that half share."""
     margin = length - gram
 
-    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.int32(), pa.int32(), pa.int64())
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.int32(), pa.int32(), pa.int64(), pa.int64())
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out: list[tuple] = []
-            for d, m, at, left, data, lo, hi, key in zip(*(c.to_pylist() for c in batch.columns)):
+            for d, m, at, left, data, lo, hi, key, more in zip(*(c.to_pylist() for c in batch.columns)):
                 shift, mid = margin - left, (lo + hi) // 2
                 for a, b in ((lo, mid), (mid + 1, hi)):
                     if max(a, shift) <= min(b, shift + len(data) - length):
-                        core = data[b - shift : a + length - shift]
-                        fresh = xxhash.xxh64_intdigest(core, (key ^ a * 0x9E37) & _MASK)
-                        out.append((d, m, at, left, data, a, b, fresh - (1 << 64) if fresh >> 63 else fresh))
-            cols = zip(*out) if out else ((),) * 8
+                        core = hashlib.blake2b(data[b - shift : a + length - shift], digest_size=16, salt=struct.pack("<qq", key, more), person=struct.pack("<q", a))
+                        out.append((d, m, at, left, data, a, b, *struct.unpack("<qq", core.digest())))
+            cols = zip(*out) if out else ((),) * 9
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=_CONTEXT_NAMES)
 
     return hot.select(*_CONTEXT_NAMES).mapInArrow(work, _CONTEXT)
@@ -318,7 +322,7 @@ def _blocks(contexts: DataFrame, length: int, gram: int) -> DataFrame:
         cols = zip(*out) if out else ((),) * 4
         yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["doc", "mark", "lo", "hi"])
 
-    dealt = contexts.select(F.pmod(F.xxhash64("key"), F.lit(blocks)).alias("block"), *names)
+    dealt = contexts.select(F.pmod(F.xxhash64("key", "more"), F.lit(blocks)).alias("block"), *names)
     return dealt.groupBy("block").applyInArrow(work, "doc long, mark long, lo long, hi long")
 
 
@@ -327,26 +331,29 @@ def repeated_spans(rows: DataFrame, length: int, gram: int) -> DataFrame:
     overlap and may reach past the ends of a text."""
     margin = length - gram
     every = written(_anchor_table(rows, length, gram), "anchors")
-    again = every.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h")
+    # counts are written before they are joined: then both sides are dealt out for the join
+    # itself, and a hot anchor may be split
+    again = written(every.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h"), "again")
     found = written(every.join(again, "h"), "repeated")
     discard(every)
-    whole = found.groupBy("h", "c").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "mark", "at")).alias("one"))
+    whole = found.groupBy("h", "c", "e").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("doc", "mark", "at")).alias("one"))
     whole = written(whole, "contexts")
-    twice = whole.where("n > 1").select("h", "c")
-    spans = found.join(twice, ["h", "c"]).select(
+    twice = whole.where("n > 1").select("h", "c", "e")
+    spans = found.join(twice, ["h", "c", "e"]).select(
         "doc", "mark", (F.col("at") - margin).alias("lo"), (F.col("at") + length).alias("hi")
     )
-    several = whole.groupBy("h").agg(F.count(F.lit(1)).alias("m")).where("m > 1").select("h")
+    several = written(whole.groupBy("h").agg(F.count(F.lit(1)).alias("m")).where("m > 1").select("h"), "several")
     wanted = written(whole.join(several, "h").select("one.*", "h"), "wanted")
     now = written(_contexts(rows, wanted, length, gram), "bytes")
     while True:
-        hot = now.where("lo < hi").groupBy("key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > HOT_CONTEXTS)
-        hot = written(hot.select("key"), "hot")
+        key = ["key", "more"]
+        hot = now.where("lo < hi").groupBy(*key).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > HOT_CONTEXTS)
+        hot = written(hot.select(*key), "hot")
         if hot.isEmpty():
             break
-        halves = written(_halve(now.join(hot, "key"), length, gram), "halves")
-        shared = halves.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
-        after = written(now.join(hot, "key", "left_anti").unionByName(halves.join(shared, "key")), "bytes")
+        halves = written(_halve(now.join(hot, key), length, gram), "halves")
+        shared = written(halves.groupBy(*key).agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(*key), "shared")
+        after = written(now.join(hot, key, "left_anti").unionByName(halves.join(shared, key)), "bytes")
         discard(halves)
         discard(now)
         now = after
