@@ -117,7 +117,8 @@ def near_duplicates(
     heads = distinct.join(by_print, "fp", "left").select(
         "fp", F.coalesce("component_id", "first_id").alias("component_id")
     )
-    return prints.join(heads, "fp").select("id", "fp", "component_id")
+    # written, so that the join deals out both sides itself and may split a hot fingerprint
+    return prints.join(written(heads, "heads"), "fp").select("id", "fp", "component_id")
 
 
 def fingerprint_hex(fp: Column) -> Column:
