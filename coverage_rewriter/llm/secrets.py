@@ -5,12 +5,13 @@ labelled credentials from which, per kind, a probabilistic automaton is inferred
 prefix tree of the values is folded state by state, two states merging when their
 outgoing frequencies are statistically compatible (Hoeffding bounds, all the way down).
 Every other run of credential characters in the corpus is then scored by the likelihood
-of its format under each automaton against the character mix of all such runs; what
+of its format under each automaton against how characters follow in all texts; what
 passes the kind's own threshold is added to the spans.
 
 One pass over the texts writes rule spans and candidates, both tiny next to the texts;
-training and scoring read only that table. The background counts and the candidates cover
-the whole corpus; the automata are fitted on a bounded sample of distinct values.
+training and scoring read only that table. A second one counts which classes of characters
+follow which. Both cover the whole corpus; the automata are fitted on a bounded sample of
+distinct values.
 
 Null texts are empty. Spans are in code points, end exclusive, and never leave a text.
 Without labelled values nothing is added. Equal rows each get a row; extra columns are
@@ -25,7 +26,9 @@ from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -38,15 +41,17 @@ ACCESS = r"AKIA[A-Z0-9]+"
 HEX = r"[0-9a-f]+"
 LEAST = {"assign": 6, "access": 20, "hex": 24}
 
-#: Bounds: distinct labelled values per kind, and the shortest run that is a candidate.
+#: Bound on the distinct labelled values per kind.
 MAX_VALUES = 1_000
-CANDIDATE = 16
 
 # letters of the keywords stand in either case; nothing but ASCII folds
 _ASSIGN = re.compile("".join((r"(?i:password|passwd|secret|token|api_?key)", ASSIGN[ASSIGN.index(")") + 1 :])), re.ASCII)
 _ACCESS = re.compile(ACCESS)
 _HEX = re.compile("[0-9a-f]{%d,}" % LEAST["hex"])  # runs are maximal, so shorter ones fail whole
-_RUN = re.compile("[A-Za-z0-9+/_.=-]{%d,}" % CANDIDATE)
+# what may be a credential by itself: as long as the shortest that a rule takes, and not all
+# letters or all digits between hyphens and dots, as words, names, dates and numbers are
+_RUN = re.compile("[A-Za-z0-9+/_.=-]{%d,}" % min(LEAST.values()))
+_PLAIN = re.compile(r"[.=-]*(?:[A-Za-z]+(?:[.=-]+[A-Za-z]+)*|[0-9]+(?:[.=-]+[0-9]+)*)?[.=-]*")
 
 
 def rule_spans(text: str) -> list[tuple[int, int, str, str]]:
@@ -66,10 +71,15 @@ def rule_spans(text: str) -> list[tuple[int, int, str, str]]:
 
 
 def candidates(text: str, taken: list[tuple[int, int, str, str]]) -> list[tuple[int, str]]:
-    """Runs of credential characters that touch no rule span."""
-    runs = [(m.start(), m[0]) for m in _RUN.finditer(text)]
-    if taken and runs:
-        runs = [(a, s) for a, s in runs if all(a >= e or a + len(s) <= b for b, e, _, _ in taken)]
+    """Runs of credential characters that touch no rule span. Both come in order of their
+    starts, so one sweep tells: a run is free if no span that starts before its end ends
+    after its start."""
+    runs, reach, n = [], 0, 0
+    for m in _RUN.finditer(text):
+        while n < len(taken) and taken[n][0] < m.end():
+            reach, n = max(reach, taken[n][1]), n + 1
+        if reach <= m.start() and not _PLAIN.fullmatch(m[0]):
+            runs.append((m.start(), m[0]))
     return runs
 
 
@@ -82,7 +92,7 @@ _CLASS = str.maketrans(
 )
 SYMBOLS = "hlUd+/_.=-"
 WIDTH = {"h": 6, "l": 20, "U": 26, "d": 10}
-END = "$"
+START = "^"
 
 
 def shape(value: str) -> str:
@@ -103,16 +113,18 @@ class Automaton:
 
     def score(self, value: str) -> float:
         """Mean log likelihood ratio per character of format and length against the background."""
-        state, total = 0, 0.0
+        state, total, before = 0, 0.0, START
         word = shape(value)
         for c in word:
             logs = self.logs[state]
             p = logs.get(c)
+            total -= self.background[before + c]
+            before = c
             if p is None:
-                total += self.floor[state] - self.background[c]
+                total += self.floor[state]
                 state = self.moves[state].get(c, 0)
             else:
-                total += p - self.background[c]
+                total += p
                 state = self.moves[state][c]
         total += self.lengths.get(len(word), self.rare_length)
         return total / max(len(word), 1)
@@ -249,27 +261,44 @@ def scan(docs: DataFrame, text: str = "text", id: str = "doc_id") -> DataFrame:
     )
 
 
-def background_of(scanned: DataFrame) -> dict[str, float]:
-    """Log probability of a character of each class in all candidates of the corpus."""
+_CODES = np.zeros(256, np.uint8)  # a byte's class in START + SYMBOLS; other characters are START
+for _c, _class in _CLASS.items():
+    _CODES[_c] = (START + SYMBOLS).index(_class)
+for _c in "+/_.=-":
+    _CODES[ord(_c)] = (START + SYMBOLS).index(_c)
+
+
+def background_of(docs: DataFrame, text: str = "text") -> dict[str, float]:
+    """Log probability of a character of each class after one of another (or of none) in all
+    texts of the corpus. Words, numbers and addresses of the prose are told from
+    credentials by how their classes follow each other."""
+    width = len(START + SYMBOLS)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: Counter = Counter()
+        seen = np.zeros(width * width, np.int64)
         for batch in batches:
-            for runs in batch.column(0).to_pylist():
-                seen.update(shape("".join(runs)))
-        yield pa.RecordBatch.from_pydict({"c": pa.array(list(seen), pa.string()), "n": pa.array(seen.values(), pa.int64())})
-
-    got = scanned.select("runs").mapInArrow(work, "c string, n long").groupBy("c").agg(F.sum("n").alias("n")).collect()
-    counts = {c: 1 for c in SYMBOLS}
-    for r in got:  # one row per character class
+            # a space between texts, so that nothing follows across them
+            data = pc.binary_join(pa.ListArray.from_arrays([0, batch.num_rows], batch.column(0)), " ")[0].as_buffer()
+            code = _CODES[np.frombuffer(data, np.uint8)]
+            for lo in range(0, len(code), 1 << 22):
+                part = code[max(lo - 1, 0) : lo + (1 << 22)].astype(np.int64)
+                seen += np.bincount(part[:-1] * width + part[1:], minlength=width * width)
+            if len(code):
+                seen[code[0]] += 1
+        some = np.flatnonzero(seen)
+        yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(seen[some])], names=["c", "n"])
+
+    got = docs.select(full_text(text).alias("t")).mapInArrow(work, "c long, n long").groupBy("c").agg(F.sum("n").alias("n")).collect()
+    counts = np.ones(width * width)
+    for r in got:  # one row per pair of classes
         counts[r.c] += r.n
-    total = sum(counts.values())
-    return {c: math.log(n / total / WIDTH.get(c, 1)) for c, n in counts.items()}
+    counts = counts.reshape(width, width)[:, 1:]
+    logs = np.log(counts / counts.sum(1, keepdims=True))
+    return {a + b: float(logs[i, j] - math.log(WIDTH.get(b, 1))) for i, a in enumerate(START + SYMBOLS) for j, b in enumerate(SYMBOLS)}
 
 
-def train(scanned: DataFrame) -> dict[str, Automaton]:
+def train(scanned: DataFrame, background: dict[str, float]) -> dict[str, Automaton]:
     """One automaton per kind with enough labelled values (the least by hash, bounded)."""
-    background = background_of(scanned)
     pairs = scanned.select(F.explode(F.arrays_zip("kinds", "values")).alias("p")).select("p.kinds", "p.values").distinct()
     models = {}
     for kind in KINDS:
@@ -284,7 +313,7 @@ def find_secrets(docs: DataFrame, text: str = "text", id: str = "doc_id") -> Dat
     """(id, starts, ends, kinds, scores): rule spans (score null) and learned spans, the
     latter's kind being ``like_`` and the kind whose automaton fits best."""
     scanned = written(scan(docs, text, id), "scanned")
-    held = docs.sparkSession.sparkContext.broadcast(train(scanned))
+    held = docs.sparkSession.sparkContext.broadcast(train(scanned, background_of(docs, text)))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         models = held.value
