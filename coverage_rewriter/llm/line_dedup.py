@@ -146,17 +146,21 @@ def longest_runs(levels: list[DataFrame]) -> DataFrame:
         step, ranks = 1 << k, levels[k]
         parts = []
         if state is not None:
-            tried = written(_at(state, ranks, F.col("length"), "left"), "tried")
-            groups = tried.where(F.col("rank").isNotNull()).groupBy("length", "cls", "rank")
+            looked = written(_at(state, ranks, F.col("length"), "left"), "looked")
+            discard(state)
+            groups = looked.where(F.col("rank").isNotNull()).groupBy("length", "cls", "rank")
             groups = groups.agg(F.count(F.lit(1)).alias("n"), F.max("own").alias("any"), F.min(order).alias("head")).where("n > 1").drop("n")
-            tried = written(tried.join(written(groups, "intervals"), ["length", "cls", "rank"], "left"), "tried")
+            groups = written(groups, "intervals")
+            tried = written(looked.join(groups, ["length", "cls", "rank"], "left"), "tried")
+            discard(looked)
             key = [F.col("length"), F.col("cls.a"), F.col("cls.b"), F.col("rank")]
             below = F.struct(F.xxhash64(*key).alias("a"), F.xxhash64(F.lit(1), *key).alias("b"))
             grown, ended = F.col("head").isNotNull(), F.col("own") & F.col("head").isNull()
             parts.append(tried.where(grown & F.col("any")).select(*_HERE, (F.col("length") + step).alias("length"), below.alias("cls"), "own"))
             left = tried.where(ended).select(*_HERE, "length", "cls", "own")
             beside = tried.where((~grown & ~F.col("own")) | (order == F.col("head"))).select(*_HERE, "length", "cls", F.lit(False).alias("own"))
-            parts += [left, beside.join(left.select("length", "cls").distinct(), ["length", "cls"], "left_semi").select(*_HERE, "length", "cls", "own")]
+            bases = written(left.select("length", "cls").distinct(), "bases")
+            parts += [left, beside.join(bases, ["length", "cls"], "left_semi").select(*_HERE, "length", "cls", "own")]
         named = lambda rows, own: rows.select(*_HERE, F.lit(step).alias("length"), F.struct(F.col("rank").alias("a"), F.lit(0).cast("long").alias("b")).alias("cls"), F.lit(own).alias("own"))
         if state is None:
             parts.append(named(ranks, True))
@@ -165,7 +169,11 @@ def longest_runs(levels: list[DataFrame]) -> DataFrame:
             heads = levels[k + 1].groupBy("rank").agg(F.min(order).alias("head")).select("head.doc", "head.mark", "head.at")
             heads = _at(heads, ranks, F.lit(0), "inner").join(fresh.select("rank").distinct(), "rank", "left_semi")
             parts += [named(fresh, True), named(heads, False)]
-        state = written(reduce(DataFrame.unionByName, parts), "longest")
+        after = written(reduce(DataFrame.unionByName, parts), "longest")
+        if state is not None:
+            for df in (tried, groups, bases):
+                discard(df)
+        state = after
     return state.where("own").select(*_HERE, "length")
 
 

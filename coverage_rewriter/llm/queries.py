@@ -110,13 +110,20 @@ def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     levels = line_dedup.suffix_levels(written(line_dedup.line_ids(docs), "lines"))
     runs = line_dedup.maximal_runs(docs, levels=levels)
     runs = runs.groupBy("doc", "mark").agg(F.count(F.lit(1)).alias("n"), F.max(F.col("end") - F.col("start")).alias("longest"))
-    done = line_dedup.dedup(docs, levels=levels)
-    done = done.join(runs, done["doc_id"].cast("long").eqNullSafe(F.col("doc")) & (F.col("of") == F.col("mark")), "left")
-    return done.select(
+    done = line_dedup.dedup(docs, levels=levels).select(
         "doc_id",
+        "of",
         F.col("__n_lines").alias("n_lines"),
         F.col("__n_removed").alias("n_removed"),
         F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("kept_sha256"),
+    )
+    # texts are digested by now; what meets here is short
+    done = done.join(runs, F.col("doc_id").cast("long").eqNullSafe(F.col("doc")) & (F.col("of") == F.col("mark")), "left")
+    return done.select(
+        "doc_id",
+        "n_lines",
+        "n_removed",
+        "kept_sha256",
         F.coalesce("n", F.lit(0)).alias("n_runs"),
         F.coalesce("longest", F.lit(0)).cast("long").alias("longest_run"),
     )

@@ -1,29 +1,38 @@
 """Toxicity scores from the nearest labelled examples by exact TF-IDF cosine.
 
-Terms are words and their first four to eight letters, so that inflected forms of an
-abusive stem meet. A bounded sample of labelled rows picks the terms that tell the two
-labels apart; their document frequencies come from all documents. The examples' unit
-vectors stand in an inverted index cut into blocks of examples, with the largest weight
-of each term in each block. For a text, blocks are visited by falling upper bound of the
-cosine and the search ends when the k-th best exact cosine is no lower than the next
-bound: the k nearest are exact, most blocks are never opened. Distance-weighted votes are
-calibrated on labelled rows that are no examples.
-
-The index has a bounded size (examples, terms), is broadcast once, and the corpus is
+Terms are words and their first five letters, so that inflected forms of an
+abusive stem meet. Every term of the examples counts, none is left out. A term weighs its
+sublinear frequency times its IDF over all documents, scaled by how surely the examples
+tell that it goes with one of the labels: else the many words of a long text that say
+nothing would outweigh the few that do.
+
+The examples' unit vectors stand in an inverted index: a term's list is cut into blocks of
+examples, and each part knows its largest weight. For a text, short lists are read whole;
+what they give and the largest weights of the long lists' parts bound the cosine per block.
+Blocks are opened by falling bound, twice as many each time, and the search ends when the
+k-th best exact cosine is above the next bound. The k nearest are exact; the long lists'
+parts in all other blocks are never read. Neighbouring examples share a language and a
+heavy term, which keeps the bounds of far blocks low.
+Distance-weighted votes are calibrated on labelled rows that are no examples.
+
+The index has a bounded size (that of the examples), is broadcast once, and the corpus is
 scored in one pass without a shuffle.
 
-Null texts read as empty. A text without any known term has no neighbour and gets the
-calibrated score of no evidence. Labels that are null or lack a document teach nothing;
+Null texts read as empty. A text without any word of an example has no neighbour and gets
+the calibrated score of no evidence. Labels that are null or lack a document teach nothing;
 with no usable label all scores are 0.5 shrunk to the share of 1s. Repeated rows each get
-a score. Equal cosines are ranked by example order (id). Extra columns are ignored.
+a score; of rows that share an id and its label, the examples take each text once. Equal
+cosines are ranked by the examples' ids. Extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import math
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -32,149 +41,159 @@ from pyspark.sql import functions as F
 
 from .common import full_text, held_out, written
 
-#: Bounds of the labelled sample (per label) and of the vocabulary.
-MAX_EXAMPLES = 4_000
+#: Bounds of the labelled sample: examples of label 0 and of label 1, rows for calibration.
+#: What is fine comes in more varieties than what is not.
+MAX_EXAMPLES = (1_600, 600)
 MAX_CALIBRATION = 4_000
-MAX_TERMS = 2_048
-#: How far apart a term's shares in the two labels are at least.
-LIFT = 3.0
+#: Weight of a term that tells nothing, in standard deviations of the labels' difference.
+PLAIN = 0.5
+#: Letters of a word's beginning that is a term as well.
+STEM = 5
 BLOCK = 64
-#: Blocks that are opened for a first floor of the k-th cosine.
-HEAD = 2
+#: Lists of no more postings are read whole.
+SHORT = 128
+#: Blocks that are opened first; each further step opens twice as many.
+HEAD = 4
 NEIGHBOURS = 15
 
 _WORD = re.compile(r"[^\W\d_]+")
-_KNOWN_LIMIT = 200_000
+_KNOWN_LIMIT = 300_000
+#: Terms whose document frequencies travel together.
+_CHUNK = 1_024
 
 
 def terms_of(text: str) -> set[str]:
-    """Words of letters, lower-cased, and their prefixes (marked ``^``) of 4 to 8 letters."""
-    found: set[str] = set()
-    for w in set(_WORD.findall(text.lower())):
-        found.update(_forms(w))
-    return found
+    """Words of letters, lower-cased, and their beginnings (marked ``^``)."""
+    words = set(_WORD.findall(text.lower()))
+    return words | {"^" + w[:STEM] for w in words if len(w) >= STEM}
 
 
-def _forms(word: str) -> list[str]:
-    return [word, *("^" + word[:n] for n in range(4, 9) if len(word) >= n)]
+class _Words(dict):
+    """Word -> the numbers of its terms, filled as words come."""
+
+    def __init__(self, vocabulary: dict[str, int]):
+        self.whole = {t: i for t, i in vocabulary.items() if t[0] != "^"}
+        self.stems = {t[1:]: i for t, i in vocabulary.items() if t[0] == "^"}
+
+    def __missing__(self, word: str) -> tuple[int, ...]:
+        whole, stem = self.whole.get(word), self.stems.get(word[:STEM])  # a shorter word is no stem
+        ids = (() if stem is None else (stem,)) if whole is None else (whole,) if stem is None else (whole, stem)
+        if len(self) < _KNOWN_LIMIT:
+            self[word] = ids
+        return ids
 
 
 class Vectors:
-    """Text -> (term numbers, counts) over a fixed vocabulary. A word's first four letters
-    tell whether it can have a term at all, which few words do; those are memoised."""
+    """Text -> term numbers, in order, and counts over a fixed vocabulary."""
 
     def __init__(self, vocabulary: dict[str, int]):
-        self.vocabulary, self.memo = vocabulary, {}
-        self.heads = {t.removeprefix("^")[:4] for t in vocabulary}
-
-    def counts(self, text: str) -> dict[int, int]:
-        out: dict[int, int] = {}
-        heads, memo, vocabulary = self.heads, self.memo, self.vocabulary
-        for word in _WORD.findall(text.lower()):
-            if word[:4] in heads:
-                ids = memo.get(word)
-                if ids is None:
-                    ids = tuple(vocabulary[f] for f in _forms(word) if f in vocabulary)
-                    if len(memo) < _KNOWN_LIMIT:
-                        memo[word] = ids
-                for i in ids:
-                    out[i] = out.get(i, 0) + 1
-        return out
-
-
-def unit_vector(counts: dict[int, int], idf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Sublinear TF times IDF, scaled to length one."""
-    ids = np.fromiter(counts, np.int64, len(counts))
-    w = (1 + np.log(np.fromiter(counts.values(), float, len(counts)))) * idf[ids] if len(ids) else np.empty(0)
-    norm = np.linalg.norm(w)
+        self.words = _Words(vocabulary)
+
+    def counts(self, text: str) -> tuple[np.ndarray, np.ndarray]:
+        found = map(self.words.__getitem__, _WORD.findall(text.lower()))
+        return np.unique(np.array(list(chain.from_iterable(found)), np.int64), return_counts=True)
+
+
+def unit_vector(ids: np.ndarray, counts: np.ndarray, weight: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sublinear TF times the terms' weights, scaled to length one."""
+    w = (1 + np.log(counts)) * weight[ids]
+    norm = np.sqrt(w @ w)
     return (ids, w / norm) if norm > 0 else (ids[:0], w[:0])
 
 
+def _ranges(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The concatenated ranges start, start + 1, ... of the given sizes."""
+    if not len(sizes):
+        return np.empty(0, np.int64)
+    return np.repeat(starts - np.concatenate(([0], np.cumsum(sizes)[:-1])), sizes) + np.arange(sizes.sum())
+
+
 @dataclass
 class BlockMaxIndex:
-    """Inverted lists per (term, block of examples) and the largest weight in each."""
+    """Postings by term, in order of the examples' places, cut into blocks of places.
 
-    idf: np.ndarray
-    labels: np.ndarray
+    A list of over ``SHORT`` postings has for each block its part's bounds and largest
+    weight; shorter ones cost less to read than to bound."""
+
+    weight: np.ndarray  # of each term, before scaling to unit length
+    labels: np.ndarray  # of the examples, by place
     ids: np.ndarray
-    ceiling: np.ndarray  # terms x blocks
-    lists: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]]  # term -> block starts, examples, weights
+    start: np.ndarray  # term -> its first posting
+    place: np.ndarray
+    value: np.ndarray
+    long: np.ndarray  # term -> its row in the two below, or -1
+    cut: np.ndarray  # row, block -> the first posting there
+    most: np.ndarray  # row, block -> the largest weight there
 
     @classmethod
-    def build(cls, vectors: list[tuple[np.ndarray, np.ndarray]], labels, ids, idf) -> BlockMaxIndex:
-        # examples that share their heaviest term become neighbours: bounds of blocks get tight
-        lead = [int(t[w.argmax()]) if len(t) else -1 for t, w in vectors]
-        order = sorted(range(len(vectors)), key=lambda i: (lead[i], labels[i], ids[i]))
-        blocks = max(1, -(-len(order) // BLOCK))
-        ceiling = np.zeros((len(idf), blocks), np.float32)
-        posts: dict[int, list[tuple[int, float]]] = {}
-        for place, i in enumerate(order):
-            for t, w in zip(*vectors[i]):
-                posts.setdefault(int(t), []).append((place, float(w)))
-                ceiling[t, place // BLOCK] = max(ceiling[t, place // BLOCK], np.nextafter(np.float32(w), np.float32(2)))
-        lists = {}
-        for t, found in posts.items():
-            places = np.array([p for p, _ in found])
-            starts = np.searchsorted(places, np.arange(blocks + 1) * BLOCK)
-            lists[t] = (starts, places, np.array([w for _, w in found]))
-        return cls(idf, np.asarray(labels, float)[order], np.asarray(ids)[order], ceiling, lists)
-
-    def nearest(self, terms: np.ndarray, weights: np.ndarray, k: int = NEIGHBOURS) -> tuple[np.ndarray, np.ndarray]:
-        """Places and cosines of the k nearest examples with a positive cosine, exact."""
-        if not len(terms) or not len(self.labels):
-            return np.empty(0, int), np.empty(0)
-        bounds = weights @ self.ceiling[terms]
-        # rounding of the bounds must not cut a block that holds a neighbour
-        bounds = bounds * (1 + 1e-6) + 1e-9
+    def build(cls, vectors: list[tuple[np.ndarray, np.ndarray]], labels, ids, weight: np.ndarray) -> BlockMaxIndex:
+        labels, ids = np.asarray(labels, float), np.asarray(ids, np.int64)
+        held = np.bincount(np.concatenate([np.empty(0, np.int64), *(t for t, _ in vectors)]), minlength=len(weight))
+        # the commonest term of an example tells its language, the heaviest what it is about
+        common = [int(t[held[t].argmax()]) if len(t) else -1 for t, _ in vectors]
+        heavy = [int(t[w.argmax()]) if len(t) else -1 for t, w in vectors]
+        order = sorted(range(len(vectors)), key=lambda i: (common[i], heavy[i], labels[i], ids[i]))
+        term = np.concatenate([np.empty(0, np.int64), *(vectors[i][0] for i in order)])
+        value = np.concatenate([np.empty(0), *(vectors[i][1] for i in order)])
+        place = np.repeat(np.arange(len(order), dtype=np.int32), [len(vectors[i][0]) for i in order])
+        by_term = np.argsort(term, kind="stable")
+        term, value, place = term[by_term], value[by_term], place[by_term]
+        start = np.searchsorted(term, np.arange(len(weight) + 1))
+        blocks = -(-len(order) // BLOCK)
+        rows = np.flatnonzero(held > SHORT)
+        long = np.full(len(weight), -1, np.int32)
+        long[rows] = np.arange(len(rows))
+        cut, most = np.zeros((len(rows), blocks + 1), np.int32), np.zeros((len(rows), blocks))
+        for row, t in enumerate(rows):
+            lo, hi = start[t], start[t + 1]
+            cut[row] = lo + np.searchsorted(place[lo:hi], np.arange(blocks + 1) * BLOCK)
+            np.maximum.at(most[row], place[lo:hi] // BLOCK, value[lo:hi])
+        return cls(weight, labels[order], ids[order], start, place, value, long, cut, most)
+
+    @property
+    def blocks(self) -> int:
+        return -(-len(self.ids) // BLOCK)
+
+    def nearest(self, terms: np.ndarray, weights: np.ndarray, k: int = NEIGHBOURS) -> tuple[np.ndarray, np.ndarray, int]:
+        """Places and cosines of the k nearest examples with a positive cosine, exact, and
+        how many blocks were opened for them."""
+        places, cosines, opened = np.empty(0, np.int64), np.empty(0), 0
+        if not len(terms) or not len(self.ids):
+            return places, cosines, opened
+        row = self.long[terms]
+        few, many, heavy = terms[row < 0], row[row >= 0], weights[row >= 0]
+        scores = self._added(self.start[few], self.start[few + 1], weights[row < 0])
+        bounds = heavy @ self.most[many] + np.maximum.reduceat(scores, np.arange(0, len(scores), BLOCK))
+        bounds = bounds * (1 + 1e-9)  # rounding must not shut a block that holds a neighbour
         order = np.argsort(-bounds, kind="stable")
-        order = order[bounds[order] > 1e-9]
-        best_p, best_s = self._of_blocks(terms, weights, order[:HEAD])
-        best_p, best_s = _top(best_p, best_s, k)
-        floor = best_s.min() if len(best_s) >= k else 0.0
-        rest = order[HEAD:]
-        rest = rest[bounds[rest] >= floor]
-        if len(rest):
-            some = self._of_blocks if len(rest) <= HEAD else self._of_lists
-            more_p, more_s = some(terms, weights, rest)
-            best_p, best_s = _top(np.concatenate((best_p, more_p)), np.concatenate((best_s, more_s)), k)
-        return best_p, best_s
-
-    def _of_blocks(self, terms: np.ndarray, weights: np.ndarray, blocks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Places and cosines in a few blocks, from the lists' parts there."""
-        places, cosines = [np.empty(0, int)], [np.empty(0)]
-        for b in blocks:
-            scores = np.zeros(BLOCK)
-            for t, w in zip(terms.tolist(), weights.tolist()):
-                post = self.lists.get(t)
-                if post is not None:
-                    lo, hi = post[0][b], post[0][b + 1]
-                    if hi > lo:
-                        scores[post[1][lo:hi] - b * BLOCK] += w * post[2][lo:hi]
-            some = np.flatnonzero(scores > 0)
-            places.append(some + b * BLOCK)
-            cosines.append(scores[some])
-        return np.concatenate(places), np.concatenate(cosines)
-
-    def _of_lists(self, terms: np.ndarray, weights: np.ndarray, blocks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """The same for many blocks: whole lists are added up, other blocks left out."""
-        scores = np.zeros(self.ceiling.shape[1] * BLOCK)
-        for t, w in zip(terms.tolist(), weights.tolist()):
-            post = self.lists.get(t)
-            if post is not None:
-                scores[post[1]] += w * post[2]
-        wanted = np.zeros(self.ceiling.shape[1], bool)
-        wanted[blocks] = True
-        some = np.flatnonzero((scores.reshape(-1, BLOCK) * wanted[:, None]).ravel() > 0)
-        return some, scores[some]
-
-
-def _top(places: np.ndarray, cosines: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(cosines) > k:
-        cut = np.partition(cosines, len(cosines) - k)[len(cosines) - k]
-        near = cosines >= cut
-        places, cosines = places[near], cosines[near]
-    keep = np.lexsort((places, -cosines))[:k]
-    return places[keep], cosines[keep]
+        order = order[bounds[order] > 0]
+        step = HEAD
+        while opened < len(order):
+            now = order[opened : opened + step]
+            if len(cosines) == k:
+                now = now[bounds[now] >= cosines[-1]]
+            if not len(now):
+                break
+            lo, hi = self.cut[many][:, now], self.cut[many][:, now + 1]
+            more = self._added(lo.ravel(), hi.ravel(), np.repeat(heavy, len(now)))
+            some = (now[:, None] * BLOCK + np.arange(BLOCK)).ravel()
+            some = some[some < len(scores)]
+            total = scores[some] + more[some]
+            places, cosines = self._best(np.concatenate((places, some[total > 0])), np.concatenate((cosines, total[total > 0])), k)
+            opened, step = opened + len(now), 2 * step
+        return places, cosines, opened
+
+    def _added(self, lo: np.ndarray, hi: np.ndarray, weights: np.ndarray) -> np.ndarray:
+        """Sums over the examples of the postings lo..hi, each run with its weight."""
+        post = _ranges(lo, hi - lo)
+        return np.bincount(self.place[post], np.repeat(weights, hi - lo) * self.value[post], len(self.ids))
+
+    def _best(self, places: np.ndarray, cosines: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+        if len(cosines) > k:
+            near = cosines >= np.partition(cosines, len(cosines) - k)[len(cosines) - k]
+            places, cosines = places[near], cosines[near]
+        keep = np.lexsort((self.ids[places], -cosines))[:k]
+        return places[keep], cosines[keep]
 
 
 @dataclass
@@ -185,72 +204,78 @@ class ToxicityModel:
     slope: float = 1.0
     offset: float = 0.0
 
-    def evidence(self, vectors: Vectors, text: str) -> tuple[float, np.ndarray, np.ndarray]:
-        """Log odds of the smoothed vote, the neighbours' ids and cosines."""
-        terms, weights = unit_vector(vectors.counts(text), self.index.idf)
-        places, cosines = self.index.nearest(terms, weights)
+    def evidence(self, vectors: Vectors, text: str) -> tuple[float, np.ndarray, np.ndarray, int]:
+        """Log odds of the smoothed vote, the neighbours' ids and cosines, blocks opened."""
+        terms, weights = unit_vector(*vectors.counts(text), self.index.weight)
+        places, cosines, opened = self.index.nearest(terms, weights)
         votes = cosines**2  # distance weight
         share = (votes @ self.index.labels[places] + 0.5 * self.prior) / (votes.sum() + 0.5)
-        return math.log(share / (1 - share)), self.index.ids[places], cosines
+        return math.log(share / (1 - share)), self.index.ids[places], cosines, opened
 
     def probability(self, odds: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(self.slope * odds + self.offset, -30, 30)))
 
 
-def _term_rows(docs: DataFrame) -> DataFrame:
-    """(id, y, term) of a bounded set of labelled texts."""
+def _vocabulary(sample: DataFrame) -> pa.Table:
+    """(term, a, b): every term of the examples and in how many of each label it stands."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        a, b = Counter(), Counter()
         for batch in batches:
             for y, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                terms = sorted(terms_of(text))
-                yield pa.RecordBatch.from_pydict(
-                    {"y": pa.array([y] * len(terms), pa.int64()), "term": pa.array(terms, pa.string())}
-                )
+                (a if y else b).update(terms_of(text))
+        terms = list(a | b)
+        yield pa.RecordBatch.from_pydict(
+            {"term": pa.array(terms, pa.string()), "a": pa.array([a[t] for t in terms], pa.int64()), "b": pa.array([b[t] for t in terms], pa.int64())}
+        )
 
-    return docs.select("y", "text").mapInArrow(work, "y long, term string")
+    counts = sample.where("use = 0").select("y", "text").mapInArrow(work, "term string, a long, b long")
+    return counts.groupBy("term").agg(F.sum("a").alias("a"), F.sum("b").alias("b")).toArrow().sort_by("term")
 
 
 def document_frequencies(docs: DataFrame, vocabulary: dict[str, int], text: str = "text") -> tuple[np.ndarray, int]:
-    """In how many of all documents each term occurs, and how many documents there are."""
+    """In how many of all documents each term occurs, and how many documents there are. A
+    task sends its counts in chunks of terms, and the chunks are added up where they meet."""
     held = docs.sparkSession.sparkContext.broadcast(vocabulary)
     size = len(vocabulary)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vectors = Vectors(held.value)
-        df, rows = np.zeros(size, np.int64), 0
+        df = np.zeros(size + 1, np.int64)  # the last place counts the rows
         for batch in batches:
             for t in batch.column(0).to_pylist():
-                df[list(vectors.counts(t))] += 1
-            rows += batch.num_rows
-        terms = np.flatnonzero(df)
-        yield pa.RecordBatch.from_pydict(
-            {"term": pa.array(np.append(terms, -1)), "n": pa.array(np.append(df[terms], rows))}
+                df[vectors.counts(t)[0]] += 1
+            df[size] += batch.num_rows
+        starts = [s for s in range(0, size + 1, _CHUNK) if df[s : s + _CHUNK].any()]
+        kind = "<i4" if df[size] < 1 << 31 else "<i8"
+        yield pa.RecordBatch.from_arrays(
+            [pa.array(starts, pa.int64()), pa.array([df[s : s + _CHUNK].astype(kind).tobytes() for s in starts], pa.binary()), pa.array([int(kind[2])] * len(starts), pa.int32())],
+            names=["start", "counts", "width"],
         )
 
-    counted = docs.select(full_text(text).alias("t")).mapInArrow(work, "term long, n long")
-    out, total = np.zeros(size, np.int64), 0
-    for r in counted.groupBy("term").agg(F.sum("n").alias("n")).collect():  # at most MAX_TERMS + 1 rows
-        if r.term < 0:
-            total = r.n
-        else:
-            out[r.term] = r.n
-    return out, total
-
-
-def choose_terms(rows: DataFrame, positives: int, negatives: int, most: int = MAX_TERMS) -> dict[str, int]:
-    """The terms whose presence tells the labels apart: shares at least ``LIFT`` apart and
-    surely so (signed root of chi square), the surest first. A larger sample makes smaller
-    differences sure; the lift keeps those out, which say little and occur everywhere."""
-    a, b = F.sum("y"), F.sum(1 - F.col("y"))
-    counts = rows.groupBy("term").agg(a.alias("a"), b.alias("b")).where(F.col("a") + F.col("b") >= 5)
-    n1, n0 = float(max(positives, 1)), float(max(negatives, 1))
-    mean = (F.col("a") + F.col("b")) / (n1 + n0)
-    z = (F.col("a") / n1 - F.col("b") / n0) / F.sqrt(mean * (1 - mean) * (1 / n1 + 1 / n0) + 1e-12)
-    ratio = (F.col("a") + 0.5) / n1 / ((F.col("b") + 0.5) / n0)
-    telling = (F.abs("z") >= 4) & ((ratio >= LIFT) | (ratio <= 1 / LIFT))
-    top = counts.withColumn("z", z).where(telling).orderBy(F.abs("z").desc(), "term").limit(most)
-    return {r.term: i for i, r in enumerate(top.select("term").collect())}
+    def add(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(min(_CHUNK, size + 1 - key[0].as_py()), np.int64)
+        for batch in batches:
+            for counts, width in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist()):
+                total += np.frombuffer(counts, f"<i{width}")
+        yield pa.RecordBatch.from_arrays([pa.array([key[0].as_py()], pa.int64()), pa.array([total.tobytes()], pa.binary())], names=["start", "counts"])
+
+    counted = docs.select(full_text(text).alias("t")).mapInArrow(work, "start long, counts binary, width int")
+    out = np.zeros(size + 1, np.int64)
+    for r in counted.groupBy("start").applyInArrow(add, "start long, counts binary").toLocalIterator():  # one row per chunk of the vocabulary
+        part = np.frombuffer(r.counts, np.int64)
+        out[r.start : r.start + len(part)] = part
+    return out[:size], int(out[size])
+
+
+def term_weights(a: np.ndarray, b: np.ndarray, positives: int, negatives: int, df: np.ndarray, total: int) -> np.ndarray:
+    """IDF over all documents, times ``PLAIN`` plus the signed root of chi square (its size)
+    of the term's shares in the two labels."""
+    n1, n0 = max(positives, 1), max(negatives, 1)
+    mean = (a + b) / (n1 + n0)
+    z = (a / n1 - b / n0) / np.sqrt(np.maximum(mean * (1 - mean), 1e-12) * (1 / n1 + 1 / n0))
+    told = np.abs(z) if positives and negatives else 0.0
+    return (np.log((1 + total) / (1 + df)) + 1) * (PLAIN + told)
 
 
 def train(
@@ -263,55 +288,51 @@ def train(
         F.col(id).cast("long").alias("id"), (F.col(target) > 0).cast("long").alias("y")
     )
     fold = F.crc32(F.col("id").cast("string").cast("binary")) % 5 == 1
-    by_hash = lambda d, n: d.orderBy(F.xxhash64("id"), "id").limit(n)
-    parts = [by_hash(known.where(~fold & (F.col("y") == v)), MAX_EXAMPLES).withColumn("use", F.lit(0)) for v in (0, 1)]
+    by_hash = lambda d, n: d.distinct().orderBy(F.xxhash64("id"), "id", "y").limit(n)
+    parts = [by_hash(known.where(~fold & (F.col("y") == v)), most).withColumn("use", F.lit(0)) for v, most in enumerate(MAX_EXAMPLES)]
     parts.append(by_hash(known.where(fold), MAX_CALIBRATION).withColumn("use", F.lit(1)))
     wanted = parts[0].unionByName(parts[1]).unionByName(parts[2])
     texts = docs.select(F.col(id).cast("long").alias("id"), full_text(text).alias("text"))
-    sample = written(texts.join(F.broadcast(wanted), "id"), "labelled")
+    # ids may repeat in the documents: of each label and id one text stays, so the bounds hold
+    sample = written(texts.join(F.broadcast(wanted), "id").groupBy("id", "y", "use").agg(F.min("text").alias("text")), "labelled")
     shares = {(r.use, r.y): r.n for r in sample.groupBy("use", "y").agg(F.count(F.lit(1)).alias("n")).collect()}
     seen = {v: sum(n for (_, y), n in shares.items() if y == v) for v in (0, 1)}
-    vocabulary = choose_terms(_term_rows(sample.where("use = 0")), shares.get((0, 1), 0), shares.get((0, 0), 0))
+    found = _vocabulary(sample)
+    vocabulary = {t: i for i, t in enumerate(found["term"].to_pylist())}
     df, total = document_frequencies(docs, vocabulary, text) if vocabulary else (np.empty(0), 0)
-    idf = np.log((1 + total) / (1 + df)) + 1
+    weight = term_weights(found["a"].to_numpy(), found["b"].to_numpy(), shares.get((0, 1), 0), shares.get((0, 0), 0), df, total)
     held = docs.sparkSession.sparkContext.broadcast(vocabulary)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vectors = Vectors(held.value)
         for batch in batches:
-            found = [vectors.counts(t) for t in batch.column(3).to_pylist()]
-            longs = pa.list_(pa.int64())
+            bags = [vectors.counts(t) for t in batch.column(2).to_pylist()]
+            ints = pa.list_(pa.int32())
             yield pa.RecordBatch.from_arrays(
-                [*batch.columns[:3], pa.array([list(f) for f in found], longs), pa.array([list(f.values()) for f in found], longs)],
-                names=["id", "y", "use", "terms", "counts"],
+                [*batch.columns[:2], pa.array([a for a, _ in bags], ints), pa.array([b for _, b in bags], ints)],
+                names=["id", "y", "terms", "counts"],
             )
 
-    bags = sample.select("id", "y", "use", "text").mapInArrow(
-        work, "id long, y long, use int, terms array<long>, counts array<long>"
-    ).collect()  # at most 2 * MAX_EXAMPLES + MAX_CALIBRATION rows of known terms
-    bags.sort(key=lambda r: (r.id, r.y, r.use))
-    examples = [(r, unit_vector(dict(zip(r.terms, r.counts)), idf)) for r in bags if r.use == 0]
-    examples = [(r, v) for r, v in examples if len(v[0])]
-    index = BlockMaxIndex.build([v for _, v in examples], [r.y for r, _ in examples], [r.id for r, _ in examples], idf)
-    rate = (seen[1] + 1) / (seen[0] + seen[1] + 2)
-    model = ToxicityModel(vocabulary, index, rate)
+    # at most sum(MAX_EXAMPLES) rows
+    rows = sample.where("use = 0").select("id", "y", "text").mapInArrow(work, "id long, y long, terms array<int>, counts array<int>").toArrow()
+    rows = rows.sort_by([("id", "ascending"), ("y", "ascending")])
+    bags = zip(rows["terms"].to_pylist(), rows["counts"].to_pylist())
+    vectors = [unit_vector(np.array(t, np.int64), np.array(n, np.int64), weight) for t, n in bags]
+    index = BlockMaxIndex.build(vectors, rows["y"].to_numpy(), rows["id"].to_numpy(), weight)
+    model = ToxicityModel(vocabulary, index, (seen[1] + 1) / (seen[0] + seen[1] + 2))
     if seen[0] and seen[1]:
-        _calibrate(model, [(dict(zip(r.terms, r.counts)), r.y) for r in bags if r.use == 1])
+        odds = score(sample.where("use = 1"), model, "text", "id", "y").select("odds", "y").toArrow()
+        _calibrate(model, odds["odds"].to_numpy(), odds["y"].to_numpy().astype(float))
     return model
 
 
-def _calibrate(model: ToxicityModel, rows: list[tuple[dict[int, int], int]]) -> None:
+def _calibrate(model: ToxicityModel, odds: np.ndarray, y: np.ndarray) -> None:
     """Logistic fit of the label on the vote's log odds (Newton steps, light ridge)."""
-    if len({y for _, y in rows}) < 2:
+    if len(set(y)) < 2:
         return
-    odds = np.empty(len(rows))
-    for i, (counts, _) in enumerate(rows):
-        places, cosines = model.index.nearest(*unit_vector(counts, model.index.idf))
-        votes = cosines**2
-        share = (votes @ model.index.labels[places] + 0.5 * model.prior) / (votes.sum() + 0.5)
-        odds[i] = math.log(share / (1 - share))
+    order = np.lexsort((y, odds))  # rows come in any order; sums do not depend on it
+    odds, y = odds[order], y[order]
     x = np.stack([odds, np.ones(len(odds))], 1)
-    y = np.array([y for _, y in rows], float)
     w = np.array([1.0, 0.0])
     for _ in range(50):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
@@ -323,8 +344,9 @@ def _calibrate(model: ToxicityModel, rows: list[tuple[dict[int, int], int]]) ->
     model.slope, model.offset = float(max(w[0], 1e-3)), float(w[1])
 
 
-def score(docs: DataFrame, model: ToxicityModel, text: str = "text", id: str = "doc_id") -> DataFrame:
-    """(id, score, neighbours, cosines): a probability and the evidence for it."""
+def score(docs: DataFrame, model: ToxicityModel, text: str = "text", id: str = "doc_id", *keep: str) -> DataFrame:
+    """(id, score, odds, neighbours, cosines, opened) and the columns to ``keep`` (longs): a
+    probability, the evidence for it, and how many blocks were opened to find that."""
     held = docs.sparkSession.sparkContext.broadcast(model)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -332,15 +354,20 @@ def score(docs: DataFrame, model: ToxicityModel, text: str = "text", id: str = "
         vectors = Vectors(known.vocabulary)
         for batch in batches:
             found = [known.evidence(vectors, t) for t in batch.column(1).to_pylist()]
+            odds = np.array([f[0] for f in found], float)
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column(0),
-                    pa.array(known.probability(np.array([f[0] for f in found], float))),
+                    pa.array(known.probability(odds)),
+                    pa.array(odds),
                     pa.array([f[1].tolist() for f in found], pa.list_(pa.int64())),
                     pa.array([f[2].tolist() for f in found], pa.list_(pa.float64())),
+                    pa.array([f[3] for f in found], pa.int32()),
+                    *batch.columns[2:],
                 ],
-                names=["id", "score", "neighbours", "cosines"],
+                names=["id", "score", "odds", "neighbours", "cosines", "opened", *keep],
             )
 
-    rows = docs.select(F.col(id).cast("long").alias("id"), full_text(text).alias("text"))
-    return rows.mapInArrow(work, "id long, score double, neighbours array<long>, cosines array<double>")
+    rows = docs.select(F.col(id).cast("long").alias("id"), full_text(text).alias("text"), *[F.col(k).cast("long").alias(k) for k in keep])
+    schema = "id long, score double, odds double, neighbours array<long>, cosines array<double>, opened int"
+    return rows.mapInArrow(work, ", ".join([schema, *(f"{k} long" for k in keep)]))

@@ -1,5 +1,6 @@
 import hashlib
 import random
+import re
 import zlib
 
 import numpy as np
@@ -18,35 +19,49 @@ def test_held_out_fold(spark):
 # -- decontamination
 
 
+def slow_words(text):
+    fold = {ord(c): c.lower() for c in "ABCDEFGHIJKLMNOPQRSTUVWXYZ"}
+    return re.findall(decontam.WORD, (text or "").translate(fold))
+
+
 def slow_hits(text, items, size):
-    words = decontam.words_of(text)
+    words = slow_words(text)
     hit, found = set(), set()
     for i, t in items:
-        w = decontam.words_of(t)
+        w = slow_words(t)
         n = min(size, len(w))
         for a in range(len(w) - n + 1) if w else ():
             for p in range(len(words) - n + 1):
                 if words[p : p + n] == w[a : a + n]:
                     hit |= set(range(p, p + n))
                     found.add(i)
-    joined = ",".join(sorted(map(str, found)))
+    joined = ",".join(sorted(str(x) for x in found if x is not None))
     return len(words), len(hit), len(found), hashlib.sha256(joined.encode()).hexdigest(), bool(hit)
 
 
-@pytest.mark.parametrize("block", [1000, 3])
+@pytest.mark.parametrize("block", [1000, 10])
 def test_decontamination_against_brute_force(spark, block):
     r = random.Random(1)
-    text = lambda n: " ".join(r.choice("Aa b cé D, e. f-g 12 zz".split()) for _ in range(n))
-    items = [(i, text(r.randrange(3, 9))) for i in range(12)] + [(20, ""), (21, None), (22, "b cé"), (22, "b cé"), (9, text(5))]
-    docs = [(i, text(r.randrange(0, 40))) for i in range(40)] + [(50, None), (51, ""), (52, items[3][1].upper()), (52, items[3][1].upper()), (53, "!!! ,,")]
-    d = spark.createDataFrame([(*x, "e") for x in docs], "doc_id long, text string, items string")
+    text = lambda n: " ".join(r.choice("Aa b cé D, e. f-g 12 zz 𝒳y".split()) for _ in range(n))
+    items = [(i, text(r.randrange(3, 9))) for i in range(12)] + [(20, ""), (21, None), (22, "b cé"), (22, "b cé"), (9, text(5)), (None, "zz zz"), (None, text(6))]
+    docs = [(i, text(r.randrange(0, 40))) for i in range(40)] + [(50, None), (51, ""), (52, items[3][1].upper()), (52, items[3][1].upper()), (53, "!!! ,,"), (None, "zz ZZ zz"), (None, text(30)), (52, text(30))]
+    d = spark.createDataFrame([(*x, "e", 1) for x in docs], "doc_id long, text string, items string, mark int")
     b = spark.createDataFrame(items, "item_id long, text string")
     got = decontam.digest(decontam.contamination(d, b, 4, block_windows=block)).collect()
-    assert sorted(map(tuple, got)) == sorted((i, *slow_hits(t, items, 4)) for i, t in docs)
+    order = lambda rows: sorted(rows, key=lambda x: (x[0] is None, x))
+    assert order(map(tuple, got)) == order((i, *slow_hits(t, items, 4)) for i, t in docs)
     assert not any(x.contaminated for x in decontam.digest(decontam.contamination(d, b.limit(0), 4)).collect())
     assert decontam.contamination(d.limit(0), b, 4).collect() == []
 
 
+def test_spans_of_a_long_contaminated_text(spark):
+    leak = " ".join(f"w{k}" for k in range(30))
+    docs = spark.createDataFrame([(1, f"pad {leak} pad w28 w29 " + "pad " * 200_000 + leak)], "doc_id long, text string")
+    bench = spark.createDataFrame([(7, leak), (8, "w3 w4")], "item_id long, text string")
+    (x,) = decontam.contamination(docs, bench).collect()
+    assert (x.starts, x.ends, x.items, x.n_words) == ([1, 200_034], [31, 200_064], [7, 8], 200_064)
+
+
 # -- top-k
 
 
@@ -119,24 +134,89 @@ def test_quality_without_labels(spark):
 # -- toxicity
 
 
-def test_block_max_search_is_exact():
+@pytest.mark.parametrize("short", [0, 32, 120])
+def test_block_max_search_is_exact(monkeypatch, short):
+    monkeypatch.setattr(toxicity, "SHORT", short)
     r = np.random.default_rng(7)
     terms, n = 60, 700
     vectors = []
     for _ in range(n):
         ids = r.choice(terms, r.integers(0, 12), replace=False)
-        vectors.append(toxicity.unit_vector({int(i): int(r.integers(1, 5)) for i in ids}, 1 + r.random(terms)))
+        ids = np.sort(ids)
+        vectors.append(toxicity.unit_vector(ids, r.integers(1, 5, len(ids)), 1 + r.random(terms)))
     index = toxicity.BlockMaxIndex.build(vectors, r.integers(0, 2, n), list(range(n)), np.ones(terms))
     dense = np.zeros((n, terms))
     for i, (t, w) in enumerate(vectors):
         dense[i, t] = w
+    spared = 0
     for t, w in vectors[:60]:
-        places, cosines = index.nearest(t, w, 10)
+        places, cosines, opened = index.nearest(t, w, 10)
         q = np.zeros(terms)
         q[t] = w
         want = np.sort((dense @ q)[dense @ q > 0])[::-1][:10]
-        assert np.allclose(np.sort(cosines)[::-1], want)
+        assert np.allclose(cosines, want)
         assert np.allclose((dense @ q)[index.ids[places]], cosines)
+        spared += index.blocks - opened
+    assert spared > 0
+
+
+def test_ties_are_ranked_by_id_and_blocks_stay_shut():
+    one, two = (np.array([0]), np.array([1.0])), (np.array([1]), np.array([1.0]))
+    ids = list(range(1000, 0, -1))
+    index = toxicity.BlockMaxIndex.build([one if i % 2 else two for i in ids], [i % 3 == 0 for i in ids], ids, np.ones(2))
+    places, cosines, opened = index.nearest(*one, 5)
+    assert index.ids[places].tolist() == [1, 3, 5, 7, 9] and cosines.tolist() == [1.0] * 5
+    assert opened <= index.blocks // 2 + 1
+
+
+def test_toxicity_against_dense_cosine(spark):
+    """The final scores from all terms of all examples, by a dense matrix."""
+    r = random.Random(12)
+    words = ["".join(r.choice("abdegilmnorstu") for _ in range(r.randrange(2, 9))) for _ in range(400)]
+    texts = {i: " ".join(r.choice(words) for _ in range(r.randrange(0, 60))) + (" grub" + r.choice(words) if i % 5 == 0 else "") for i in range(500)}
+    texts[77] = texts[78]
+    label = {i: int(i % 5 == 0) for i in range(400)}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    model = toxicity.train(docs, spark.createDataFrame(list(label.items()), "doc_id long, toxic int"))
+    fold = lambda i: zlib.crc32(str(i).encode()) % 5
+    examples = [i for i in label if fold(i) > 1]
+    every = sorted({t for i in examples for t in toxicity.terms_of(texts[i])})
+    assert set(model.vocabulary) == set(every)
+    terms = {i: toxicity.terms_of(t) for i, t in texts.items()}
+    n1 = sum(label[i] for i in examples)
+    n0 = len(examples) - n1
+    weight = []
+    for t in every:
+        df = sum(t in x for x in terms.values())
+        a, b = (sum(t in terms[i] for i in examples if label[i] == y) for y in (1, 0))
+        mean = (a + b) / (n1 + n0)
+        z = abs(a / n1 - b / n0) / np.sqrt(max(mean * (1 - mean), 1e-12) * (1 / n1 + 1 / n0))
+        weight.append((np.log((1 + len(texts)) / (1 + df)) + 1) * (toxicity.PLAIN + z))
+
+    def vector(text):
+        out = np.zeros(len(every))
+        counts = {}
+        for w in text.lower().split():
+            for f in {w, *(["^" + w[:5]] if len(w) >= 5 else [])}:
+                counts[f] = counts.get(f, 0) + 1
+        for j, t in enumerate(every):
+            if t in counts:
+                out[j] = (1 + np.log(counts[t])) * weight[j]
+        return out / (np.linalg.norm(out) or 1)
+
+    dense = np.stack([vector(texts[i]) for i in examples])
+    y = np.array([label[i] for i in examples])
+    known = [i for i in label if fold(i) != 0]
+    prior = (sum(label[i] for i in known) + 1) / (len(known) + 2)
+    for x in toxicity.score(docs, model).collect():
+        cosines = dense @ vector(texts[x.id])
+        top = [j for j in np.lexsort((examples, -cosines.round(12))) if cosines[j] > 1e-12][: toxicity.NEIGHBOURS]
+        assert np.allclose(sorted(x.cosines), sorted(cosines[top]))
+        votes = cosines[top] ** 2
+        share = (votes @ y[top] + 0.5 * prior) / (votes.sum() + 0.5)
+        want = 1 / (1 + np.exp(-(model.slope * np.log(share / (1 - share)) + model.offset)))
+        assert abs(x.score - want) < 1e-6
+        assert (not x.neighbours) == (not terms[x.id] & set(every))
 
 
 def test_toxicity_scores(spark):
@@ -245,6 +325,44 @@ def test_learned_spans(spark):
     assert secrets.find_secrets(docs.limit(0)).collect() == []
 
 
+def test_candidates_against_brute_force():
+    r = random.Random(10)
+    for _ in range(200):
+        text = "".join(r.choice(["ab12cd", " ", "=", "token=", "x9", "AKIA" + "Z" * 16, ".", "word", "0" * 24]) for _ in range(r.randrange(1, 12)))
+        spans = secrets.rule_spans(text)
+        runs = [(m.start(), m[0]) for m in re.finditer("[A-Za-z0-9+/_.=-]{6,}", text)]
+        free = [(a, s) for a, s in runs if all(a >= e or a + len(s) <= b for b, e, _, _ in spans)]
+        got = secrets.candidates(text, spans)
+        assert set(got) <= set(free)
+        assert all((a, s) in got for a, s in free if re.search("[A-Za-z][0-9]|[0-9][A-Za-z]", s))
+
+
+def test_planted_credentials_precision_and_recall(spark):
+    """Bare credentials of the labelled formats, short ones too, among numbers, names, dates,
+    addresses and words of the prose."""
+    r = random.Random(11)
+    low, digits = "abcdefghijklmnopqrstuvwxyz", "0123456789"
+    pick = lambda s, n: "".join(r.choice(s) for _ in range(n))
+    key = lambda: pick(low, 2) + pick(digits, 2) + pick(low, 2) + pick(digits, 2) + pick(low, 2) + pick(digits, 2)  # noqa: E731  12 characters
+    prose = [
+        lambda: pick(digits, 16), lambda: f"20{pick(digits, 2)}-0{r.randrange(1, 10)}-1{r.randrange(10)}", lambda: pick(low, 14), lambda: f"{pick(low, 7)}.{pick(low, 6)}",
+        lambda: f"item_{pick(digits, 4)}", lambda: f"/{pick(low, 5)}/{pick(low, 6)}", lambda: f"{pick(digits, 3)}-{pick(digits, 4)}", lambda: pick(low, 8).upper() + "2",
+    ]
+    texts, planted = [], set()
+    for i in range(400):
+        words = [r.choice(prose)() for _ in range(30)]
+        if i % 2:
+            words[10] = f"password={key()}"
+        if i % 5 == 0:
+            words[20] = key()
+            planted.add((i, sum(map(len, words[:20])) + 20, sum(map(len, words[:21])) + 20))
+        texts.append((i, " ".join(words)))
+    found = set()
+    for x in secrets.find_secrets(spark.createDataFrame(texts, "doc_id long, text string")).collect():
+        found |= {(x.id, a, b) for a, b, p in zip(x.starts, x.ends, x.scores) if p is not None}
+    assert len(found & planted) >= 0.9 * len(planted) and len(found & planted) >= 0.9 * len(found)
+
+
 def test_automaton_merges_states():
     words = ["d" * n for n in range(1, 30) for _ in range(20)]
     _, kept = secrets.infer(words)
