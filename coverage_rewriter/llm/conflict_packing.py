@@ -7,8 +7,8 @@ a bitmap of the bins that hold it. The successor search walks the residuals upwa
 the item's length and at each one takes the first bin outside both conflict bitmaps, so
 the bin found is the tightest compatible one; incompatible bins are passed 64 at a time.
 
-The items (ids and lengths, no texts) are dealt by a hash of the id into shards of a
-bounded number of items, each packed by itself. A source or cluster with a third of all
+The items (ids and lengths, no texts) are dealt by a hash of id and cluster (ids may be
+null or repeat) into shards of about a given number of items, each packed by itself. A source or cluster with a third of all
 rows spreads over all shards like any other; it only needs that many bins.
 
 Null lengths count as 0; items of length 0 are packed like any other. A null source or
@@ -118,7 +118,7 @@ def pack(items: DataFrame, capacity: int = CAPACITY, shard_items: int = SHARD_IT
         )
 
     dealt = items.select(
-        F.pmod(F.xxhash64("id"), F.lit(shards)).alias("shard"),
+        F.pmod(F.xxhash64("id", "cluster"), F.lit(shards)).alias("shard"),
         F.col("id").cast("long").alias("id"),
         F.greatest(F.coalesce(F.col("length").cast("long"), F.lit(0)), F.lit(0)).cast("long").alias("length"),
         F.col("source").cast("string").alias("source"),

@@ -196,10 +196,12 @@ def train(
         .limit(max_rows)
     )
     rows = docs.select(F.col(id).cast("long").alias("id"), full_text(text).alias("text")).join(F.broadcast(wanted), "id")
+    # ids may repeat in the documents: of each id and label one text stays, so the bound holds
+    rows = rows.groupBy("id", "y").agg(F.min("text").alias("text"))
     stats = statistics(F.col("text"), F.col("words"))
     rows = rows.withColumn("words", words_of(F.col("text")))
     got = rows.select("id", "y", *[c.alias(n) for n, c in stats.items()]).toPandas()
-    got = got.sort_values(list(got.columns)).drop_duplicates(["id", "y"]) if len(got) else got
+    got = got.sort_values(list(got.columns))
     names = list(stats)
     return fit_rules(got[names].to_numpy(float).reshape(-1, len(names)), got["y"].to_numpy(float), names)
 

@@ -5,7 +5,7 @@ without loss, and the pieces are packed longest first into the fullest row that
 takes them. Free capacities stand at the leaves of a segment tree of maxima over
 capacities, so the tightest row is found in logarithmic time and no row is ever scanned.
 
-The corpus is dealt by a hash of the id into shards of a bounded number of bytes; a shard
+The corpus is dealt by a hash of id and text into shards of about a given number of bytes; a shard
 is packed by itself (a few thousand documents, so that the loss against one global
 packing is a part of a row per shard), which bounds memory and makes a lost task cheap.
 One shuffle of the texts, nothing else.
@@ -169,7 +169,7 @@ def pack(
                 names=["shard", "row", "used", "doc_ids", "piece_starts", "cu_seqlens", "ids", "positions"],
             )
 
-    dealt = rows.select(F.pmod(F.xxhash64("id"), F.lit(shards)).alias("shard"), "id", "text")
+    dealt = rows.select(F.pmod(F.xxhash64("id", "text"), F.lit(shards)).alias("shard"), "id", "text")
     return dealt.groupBy("shard").applyInArrow(work, SCHEMA)
 
 
