@@ -51,7 +51,7 @@ PLAIN = 0.5
 STEM = 5
 BLOCK = 64
 #: Lists of no more postings are read whole.
-SHORT = 128
+SHORT = 256
 #: Blocks that are opened first; each further step opens twice as many.
 HEAD = 4
 NEIGHBOURS = 15
@@ -89,9 +89,17 @@ class Vectors:
     def __init__(self, vocabulary: dict[str, int]):
         self.words = _Words(vocabulary)
 
+    def terms(self, text: str) -> list[int]:
+        found = map(self.words.__getitem__, set(_WORD.findall(text.lower())))
+        return list(set(chain.from_iterable(found)))
+
     def counts(self, text: str) -> tuple[np.ndarray, np.ndarray]:
-        found = map(self.words.__getitem__, _WORD.findall(text.lower()))
-        return np.unique(np.array(list(chain.from_iterable(found)), np.int64), return_counts=True)
+        seen = Counter(_WORD.findall(text.lower()))
+        found = list(map(self.words.__getitem__, seen))
+        ids = np.array(list(chain.from_iterable(found)), np.int64)
+        times = np.repeat(np.fromiter(seen.values(), np.int64, len(seen)), np.fromiter(map(len, found), np.int64, len(found)))
+        ids, at = np.unique(ids, return_inverse=True)  # words share their beginnings
+        return ids, np.bincount(at, times, len(ids)).astype(np.int64)
 
 
 def unit_vector(ids: np.ndarray, counts: np.ndarray, weight: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -112,8 +120,9 @@ def _ranges(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
 class BlockMaxIndex:
     """Postings by term, in order of the examples' places, cut into blocks of places.
 
-    A list of over ``SHORT`` postings has for each block its part's bounds and largest
-    weight; shorter ones cost less to read than to bound."""
+    A list of over ``SHORT`` postings stands in parts, one per block, written out with a
+    place for each example of the block, and with the part's largest weight; shorter ones
+    cost less to read than to bound."""
 
     weight: np.ndarray  # of each term, before scaling to unit length
     labels: np.ndarray  # of the examples, by place
@@ -122,7 +131,7 @@ class BlockMaxIndex:
     place: np.ndarray
     value: np.ndarray
     long: np.ndarray  # term -> its row in the two below, or -1
-    cut: np.ndarray  # row, block -> the first posting there
+    parts: np.ndarray  # block, row, place in the block -> weight
     most: np.ndarray  # row, block -> the largest weight there
 
     @classmethod
@@ -143,12 +152,11 @@ class BlockMaxIndex:
         rows = np.flatnonzero(held > SHORT)
         long = np.full(len(weight), -1, np.int32)
         long[rows] = np.arange(len(rows))
-        cut, most = np.zeros((len(rows), blocks + 1), np.int32), np.zeros((len(rows), blocks))
-        for row, t in enumerate(rows):
-            lo, hi = start[t], start[t + 1]
-            cut[row] = lo + np.searchsorted(place[lo:hi], np.arange(blocks + 1) * BLOCK)
-            np.maximum.at(most[row], place[lo:hi] // BLOCK, value[lo:hi])
-        return cls(weight, labels[order], ids[order], start, place, value, long, cut, most)
+        parts = np.zeros((blocks, len(rows), BLOCK))
+        listed = long[term] >= 0
+        parts[place[listed] // BLOCK, long[term[listed]], place[listed] % BLOCK] = value[listed]
+        most = parts.max(2).T.copy() if parts.size else np.zeros((len(rows), blocks))
+        return cls(weight, labels[order], ids[order], start, place, value, long, parts, most)
 
     @property
     def blocks(self) -> int:
@@ -174,12 +182,12 @@ class BlockMaxIndex:
                 now = now[bounds[now] >= cosines[-1]]
             if not len(now):
                 break
-            lo, hi = self.cut[many][:, now], self.cut[many][:, now + 1]
-            more = self._added(lo.ravel(), hi.ravel(), np.repeat(heavy, len(now)))
+            more = np.concatenate([heavy @ self.parts[b].take(many, 0) for b in now.tolist()])
             some = (now[:, None] * BLOCK + np.arange(BLOCK)).ravel()
-            some = some[some < len(scores)]
-            total = scores[some] + more[some]
-            places, cosines = self._best(np.concatenate((places, some[total > 0])), np.concatenate((cosines, total[total > 0])), k)
+            more, some = more[some < len(scores)], some[some < len(scores)]
+            total = (scores[some] + more).round(12)  # so that sums in other orders are ties
+            new = total > 0 if len(cosines) < k else total >= cosines[-1]
+            places, cosines = self._best(np.concatenate((places, some[new])), np.concatenate((cosines, total[new])), k)
             opened, step = opened + len(now), 2 * step
         return places, cosines, opened
 
@@ -244,7 +252,7 @@ def document_frequencies(docs: DataFrame, vocabulary: dict[str, int], text: str
         df = np.zeros(size + 1, np.int64)  # the last place counts the rows
         for batch in batches:
             for t in batch.column(0).to_pylist():
-                df[vectors.counts(t)[0]] += 1
+                df[vectors.terms(t)] += 1
             df[size] += batch.num_rows
         starts = [s for s in range(0, size + 1, _CHUNK) if df[s : s + _CHUNK].any()]
         kind = "<i4" if df[size] < 1 << 31 else "<i8"
