@@ -30,3 +30,12 @@ def test_sessions_of_earlier_times_in_later_files_count(spark, tmp_path):
     assert got == {(1, 3), (2, 1), (3, 1)}
     assert sinks(spark) == before  # a memory sink holds every session on the driver
     assert spark.conf.get("spark.sql.streaming.stateStore.providerClass") == kept
+
+
+def test_dedup_over_files_keeps_no_event_on_the_driver(spark, tmp_path):
+    rows = [(i, at(1 + i % 28), i % 5, "ab"[i % 2]) for i in range(40)]
+    events_in_files(spark, tmp_path, rows[:20], rows[10:30], rows[25:])
+    before = sinks(spark)
+    got = {(r.event_type, r.n) for r in Q.stream_dedup(spark, f"file://{tmp_path}").collect()}
+    assert got == {("a", 20), ("b", 20)}
+    assert sinks(spark) == before
