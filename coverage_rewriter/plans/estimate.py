@@ -16,12 +16,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .domain import Axis
-from .grid import CumulativeGrid, entry_rows, grid_histogram, index_names
+from .grid import CumulativeGrid, count_names, entry_rows, grid_histogram, index_names
 from .model import CoverageConstraint, CoverageQuery
 from .search import cell_order
 
-#: Rows of a sample that may come to the driver.
-MAX_SAMPLE_ROWS = 2_000_000
+#: Vectors of entry indexes of a sample that may come to the driver.
+MAX_SAMPLE_VECTORS = 2_000_000
 
 
 class GridEstimator:
@@ -77,23 +77,31 @@ class BatchScanEstimator:
 
 
 class SampleMatrixEstimator:
-    """A bounded sample's entry indexes on the driver; counts are scaled to the table.
+    """A sample's distinct vectors of entry indexes on the driver, each with its counts, which
+    are scaled to the table. A sample with too many vectors is counted where it lies.
 
     The same rows answer for every cell, so estimates are monotone like the counts."""
 
     def __init__(self, query: CoverageQuery, constraints: list[CoverageConstraint], axes: list[Axis], sample: DataFrame, population: int):
-        rows = entry_rows(CoverageQuery(sample, query.predicates, query.sensitive), axes)
+        part = CoverageQuery(sample, query.predicates, query.sensitive)
         size = sample.count()
-        held = rows.limit(MAX_SAMPLE_ROWS + 1).toPandas()
-        if len(held) > MAX_SAMPLE_ROWS:
-            raise ValueError("the sample is too large for the driver")
-        self.indexes = held[index_names(len(axes))].to_numpy(np.int64)
-        self.marks = [(held["s"] == c.value).to_numpy() for c in constraints]
         self.scale = population / size if size else 0.0
+        names, counts = index_names(len(axes)), count_names(len(constraints))
+        vectors = entry_rows(part, axes).groupBy(*names).agg(
+            F.count(F.lit(1)).alias("total"), *[F.count_if(F.col("s") == F.lit(c.value)).alias(n) for c, n in zip(constraints, counts)]
+        )
+        held = vectors.limit(MAX_SAMPLE_VECTORS + 1).toPandas()
+        self.scan = BatchScanEstimator(part, constraints, axes) if len(held) > MAX_SAMPLE_VECTORS else None
+        if self.scan is None:
+            self.indexes = held[names].to_numpy(np.int64)
+            self.counts = held[["total", *counts]].to_numpy(np.int64)
 
     def __call__(self, cell) -> tuple[int, tuple[int, ...]]:
-        inside = (self.indexes <= np.asarray(cell)).all(1)
-        return round(inside.sum() * self.scale), tuple(round((inside & m).sum() * self.scale) for m in self.marks)
+        if self.scan is not None:
+            total, counts = self.scan(cell)
+        else:
+            total, *counts = self.counts[(self.indexes <= np.asarray(cell)).all(1)].sum(0).tolist()
+        return round(total * self.scale), tuple(round(n * self.scale) for n in counts)
 
 
 class CatalystStatsEstimator:
