@@ -126,8 +126,9 @@ def fingerprint_hex(fp: Column) -> Column:
     return F.lower(F.lpad(F.hex(fp), 16, "0"))
 
 
-#: Documents as near-duplicates: words per shingle and least Jaccard similarity.
-WORDS, SIMILARITY = 5, 0.8
+#: Documents as near-duplicates: words per shingle and least Jaccard similarity; words per
+#: shingle of the fingerprints, as in ``near_duplicates``.
+WORDS, SIMILARITY, PRINT_WORDS = 5, 0.8, 3
 #: Texts (about) whose shingles are counted to put common ones last, and how many of those
 #: are told apart. They steer the work only: any order finds the same pairs.
 ORDER_SAMPLE, ORDER_SHINGLES = 10_000, 100_000
@@ -294,8 +295,37 @@ def _fits(nu: Column, iu: Column, nv: Column, iv: Column, similarity: float) ->
     return longest & (F.least(nu - iu, nv - iv) >= similarity / (1 + similarity) * (nu + nv) - _SLACK)
 
 
+def _fingerprint_pairs(made: DataFrame) -> DataFrame:
+    """Pairs (u, v) of distinct shingle sets that ball hashing brings together: each set of a
+    fingerprint meets the least set of it, and so do the least sets of linked fingerprints."""
+    prints = written(made.groupBy("fp").agg(F.min("key").alias("head")), "prints")
+    links = fingerprint_links(prints.select("fp"))
+    end = lambda name, head: prints.select(F.col("fp").alias(name), F.col("head").alias(head))
+    near = links.join(end("u", "a"), "u").join(end("v", "b"), "v").select("a", "b")
+    same = made.select("fp", F.col("key").alias("a")).distinct().join(prints.withColumnRenamed("head", "b"), "fp").select("a", "b")
+    met = same.unionByName(near).where("a <> b")
+    out = written(met.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "near-prints")
+    discard(prints)
+    return out
+
+
+def _unconnected(pairs: DataFrame, parts: DataFrame) -> DataFrame:
+    """The pairs (u, v) whose ends are not in one component (node, root)."""
+    end = lambda name: parts.select(F.col("node").alias(name), F.col("root").alias(f"root_{name}"))
+    both = pairs.join(end("u"), "u", "left").join(end("v"), "v", "left")
+    return both.where(F.coalesce(F.col("root_u") != F.col("root_v"), F.lit(True))).select("u", "v")
+
+
 def _set_components(made: DataFrame, rows: DataFrame, similarity: float) -> DataFrame:
-    """(node, root) of the shingle sets that have a similar one."""
+    """(node, root) of the shingle sets that have a similar one.
+
+    What ball hashing of the fingerprints brings together comes first; the prefix shingles
+    then meet what is similar but further apart than the radius, or did not meet there."""
+    met = _fingerprint_pairs(made)
+    balls = _sketched(met, made, similarity)
+    discard(met)
+    alike = _verified(balls, made, rows, similarity)
+    hashed = written(connected_components(alike), "parts")
     shared = _shared_shingles(made)
     # round one, two stars per shingle: around the set in which it stands first, which nearly
     # all of a group of near copies are similar to, and around the least set
@@ -306,9 +336,10 @@ def _set_components(made: DataFrame, rows: DataFrame, similarity: float) -> Data
     each = F.explode(F.array(*[F.struct(F.col(f"{h}.key").alias("v"), F.col(f"{h}.size").alias("nv"), F.col(f"{h}.place").alias("iv")) for h in ("front", "least")]))
     met = met.select(F.col("key").alias("u"), F.col("size").alias("nu"), F.col("place").alias("iu"), each.alias("h")).select("u", "nu", "iu", "h.*")
     met = met.where((F.col("u") != F.col("v")) & _fits(F.col("nu"), F.col("iu"), F.col("nv"), F.col("iv"), similarity))
-    star = _sketched(met.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), made, similarity)
+    met = met.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
+    star = _sketched(_unconnected(met, hashed), made, similarity)
     discard(heads)
-    linked = written(connected_components(_verified(star, made, rows, similarity)), "parts")
+    linked = written(connected_components(alike.unionByName(_verified(star, made, rows, similarity))), "parts")
     # round two, every pair that shares a shingle and is not connected yet: only sets of
     # different components meet, so a component's size is never squared
     placed = shared.join(linked.withColumnRenamed("node", "key"), "key", "left").withColumn("part", F.coalesce("root", "key")).drop("root")
@@ -327,7 +358,7 @@ def _set_components(made: DataFrame, rows: DataFrame, similarity: float) -> Data
     )
     left = name("_u")
     pairs = left.join(name("_v").withColumnRenamed("token", "same"), (F.col("token") == F.col("same")) & near)
-    pairs = pairs.select(F.col("key_u").alias("u"), F.col("key_v").alias("v")).distinct().join(star, ["u", "v"], "left_anti")
+    pairs = pairs.select(F.col("key_u").alias("u"), F.col("key_v").alias("v")).distinct().join(star.unionByName(balls), ["u", "v"], "left_anti")
     more = _verified(_sketched(pairs, made, similarity), made, rows, similarity)
     discard(placed)
     return connected_components(linked.select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(more))
@@ -340,7 +371,8 @@ def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str
     id, or have none, stand apart; ``first`` tells the component's least (id, mark).
 
     The groups are exact at any size of the table. Texts with equal shingle sets are one
-    node. Two similar sets share a shingle of their prefixes (a fifth of a set, the rarest
+    node. Those that op1's ball hashing of 64-bit fingerprints brings together are compared
+    first, and linked if they are similar. Two similar sets share a shingle of their prefixes (a fifth of a set, the rarest
     first), so a join on prefix shingles meets every similar pair; all that it meets, that
     length, position and parity sketch let through and that is not connected by then is
     compared whole.
@@ -357,6 +389,7 @@ def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str
             sets = [shingle_set(t) for t in batch.column(1).to_pylist()]
             parts = [prefix_shingles(x, similarity, held.value) for x in sets]
             sketches = [parity_sketch(x) for x in sets]
+            prints = [majority(shingle_hashes(t, PRINT_WORDS)) for t in batch.column(1).to_pylist()]
             first = np.array([folded(x, len(_WORDS)) for x in sketches], np.uint64).view(np.int64).reshape(-1, len(_WORDS))
             yield pa.RecordBatch.from_arrays(
                 [
@@ -367,12 +400,13 @@ def similar_documents(docs: DataFrame, similarity: float = SIMILARITY, text: str
                     pa.array([a.view(np.int64) for a, _ in parts], longs),
                     pa.array([b.view(np.int64) for _, b in parts], longs),
                     pa.array([x.tobytes() for x in sketches], pa.binary()),
+                    pa.array(np.array(prints, np.uint64).view(np.int64)),
                     *(pa.array(np.ascontiguousarray(c)) for c in first.T),
                 ],
-                names=["id", "mark", "key", "size", "tokens", "often", "sketch", *_WORDS],
+                names=["id", "mark", "key", "size", "tokens", "often", "sketch", "fp", *_WORDS],
             )
 
-    columns = "id long, mark long, key long, size int, tokens array<long>, often array<long>, sketch binary, "
+    columns = "id long, mark long, key long, size int, tokens array<long>, often array<long>, sketch binary, fp long, "
     made = written(rows.mapInArrow(work, columns + ", ".join(f"{w} long" for w in _WORDS)), "prefixes")
     roots = _set_components(made, rows, similarity)
     placed = made.select("id", "mark", "key").join(roots.withColumnRenamed("node", "key"), "key", "left")

@@ -83,3 +83,29 @@ def test_null_and_repeated_ids_lose_only_their_own_texts(spark, tmp_path):
     spark.createDataFrame([(1, leak)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
     clean = P.drop_benchmark_passages(spark, docs, f"file://{tmp_path}").collect()
     assert sorted(x.text or "" for x in clean) == sorted([a, b, c, c + " more", d, d, e, ""])
+
+
+def test_near_dedup_meets_documents_by_ball_hashing_first(spark, monkeypatch):
+    import corpus_pipeline as P
+
+    r, asked = random.Random(4), []
+    a, b, c = make(r, 2000), make(r, 60), " ".join(["the", "same", "words"] * 400)
+    near, far = a + " more", b.split()
+    far[2] = "changed"
+    rows = [(1, a), (2, near), (3, b), (4, " ".join(far)), (5, f"{c} {make(r, 40)}"), (6, f"{c} {make(r, 40)}"), (7, make(r, 50))]
+    prints = [simhash.majority(simhash.shingle_hashes(t, 3)) for _, t in rows]
+    assert (prints[0] ^ prints[1]).bit_count() <= 2 < (prints[2] ^ prints[3]).bit_count() and prints[4] == prints[5]
+    pairs = simhash._fingerprint_pairs
+
+    def seen(made):
+        met = pairs(made)
+        asked.append({frozenset((x.u, x.v)) for x in met.collect()})
+        return met
+
+    monkeypatch.setattr(simhash, "_fingerprint_pairs", seen)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = {x.doc_id for x in P.keep_one_of_similar(spark, docs, "").collect()}
+    key = {i: simhash.set_key(simhash.shingle_set(t)) for i, t in rows}
+    assert asked == [{frozenset((key[1], key[2])), frozenset((key[5], key[6]))}]
+    # equal fingerprints of texts that are not similar do not link; what the radius misses is met by prefixes
+    assert kept == {1, 3, 5, 6, 7}
