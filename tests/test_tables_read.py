@@ -16,6 +16,7 @@ NAMES = [
     "op_scalar_pack_cell",
     "op_sort_visit_order",
     "op_udf_cell_dominance",
+    "op_udtf_grid_cells",
 ]
 
 
